@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, lengths, mixing, secret_scan, token_store
+from . import decontam, host_reputation, lengths, mixing, robust_rules, secret_scan, token_store
 
 
 def tokenizer_path() -> str:
@@ -31,6 +31,14 @@ def op5_benchmark_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), size=10)
 
 
+def op6_robust_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return robust_rules.judge(table(spark, sf_dir, "documents"))
+
+
+def op8_host_reputation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return host_reputation.judge_urls(table(spark, sf_dir, "pages"), table(spark, sf_dir, "labels"))
+
+
 def op7_length_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lengths.suffix_sums(lengths.length_histogram(table(spark, sf_dir, "documents"), tokenizer_path()))
 
@@ -40,6 +48,6 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_source_mix, op3_token_planes, op5_benchmark_windows, op7_length_histogram, op9_secret_scan)
+    f.__name__: f for f in (op1_source_mix, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan)
 }
-ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE}
+ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE, "op8_host_reputation": host_reputation.ORACLE}
