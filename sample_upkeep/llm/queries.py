@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, host_reputation, lengths, mixing, robust_rules, secret_scan, token_store
+from . import decontam, host_reputation, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
 
 
 def tokenizer_path() -> str:
@@ -23,6 +23,10 @@ def op1_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_plan(table(spark, sf_dir, "documents"), weights=(3, 1, 2), share=1.5, cap=2.0)
 
 
+def op2_pu_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pu_quality.score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"), folds=5, threshold=0.3)
+
+
 def op3_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.read_shards(token_store.token_files(table(spark, sf_dir, "documents"), tokenizer_path(), end=0))
 
@@ -48,6 +52,6 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_source_mix, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan)
+    f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan)
 }
 ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE, "op8_host_reputation": host_reputation.ORACLE}
