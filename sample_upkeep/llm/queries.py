@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, host_reputation, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
+from . import decontam, hmm, host_reputation, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
 
 
 def tokenizer_path() -> str:
@@ -51,7 +51,11 @@ def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.scan_secrets(table(spark, sf_dir, "documents"))
 
 
+def op10_hidden_markov(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return hmm.score_documents(table(spark, sf_dir, "documents"), folds=5, fold=1)
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan)
+    f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan, op10_hidden_markov)
 }
 ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE, "op8_host_reputation": host_reputation.ORACLE}
