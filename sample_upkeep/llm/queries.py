@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, hmm, host_reputation, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
+from . import decontam, hmm, host_reputation, jaccard_trie, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
 
 
 def tokenizer_path() -> str:
@@ -31,6 +31,10 @@ def op3_token_planes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.read_shards(token_store.token_files(table(spark, sf_dir, "documents"), tokenizer_path(), end=0))
 
 
+def op4_jaccard_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_trie.jaccard_components(table(spark, sf_dir, "documents"), n=4, percent=85)
+
+
 def op5_benchmark_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"), size=10)
 
@@ -56,6 +60,6 @@ def op10_hidden_markov(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan, op10_hidden_markov)
+    f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op4_jaccard_trie, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan, op10_hidden_markov)
 }
 ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE, "op8_host_reputation": host_reputation.ORACLE}
