@@ -153,7 +153,7 @@ def decontaminate(docs: DataFrame, bench: DataFrame, remove: str = "documents",
     The whole row goes through the scan, so rows are not joined back by id.
     """
     rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), docs[text].alias("text"))
-    found = scan_documents(rows, bench, doc_id="row", text="text", **options)
+    found = scan_documents(rows, bench, doc_id="row", text="text", **options).withColumnRenamed("doc_id", "row")
     if remove == "documents":
         return found.where(F.size("hits") == 0).select("row.*")
     if remove != "spans":
