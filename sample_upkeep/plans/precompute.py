@@ -22,6 +22,12 @@ def one_epoch(spark: SparkSession, n_cand: int, epoch: int = 1) -> DataFrame:
     return spark.range(1).select(F.lit(epoch).alias("epoch"), F.lit(n_cand).cast("long").alias("n_cand"))
 
 
+def local(df: DataFrame) -> DataFrame:
+    """A table of one row for each epoch, worked out once and held by the driver: what is planned
+    from it does not go back to the rows it was counted from."""
+    return df.sparkSession.createDataFrame(df.collect(), df.schema)
+
+
 def _size(size: int | Column) -> Column:
     return size if isinstance(size, Column) else F.lit(size)
 
@@ -52,9 +58,9 @@ def _chain(counts: DataFrame, size: int | Column, seed: int, algo: str, by: tupl
 
 
 def _ranked(chain: DataFrame, by: tuple[str, ...]) -> DataFrame:
-    """Survivors with their ascending rank: it follows from k, nothing is sorted."""
+    """Survivors with their ascending rank: it follows from k, nothing is sorted."""
     alive = chain.where(F.col("idx") >= 1)
-    final = alive.groupBy(*by).agg(F.count(F.lit(1)).alias("n_final"))
+    final = local(alive.groupBy(*by).agg(F.count(F.lit(1)).alias("n_final")))
     return alive.join(final, list(by)).select(*by, (F.col("n_final") - F.col("k")).alias("rank"), "idx", "n_final")
 
 
