@@ -131,7 +131,8 @@ class SampleKeeper:
         if log is not None and size:
             if s["log"] == "full":
                 log = candidate_batch(log.withColumn("pos", F.col("pos") - F.lit(gone)), size, g, s["seed"])
-            log = log.withColumn("epoch", F.lit(s["epoch"]))
+            first = s["g"] - s["n_cand"]
+            log = log.withColumn("epoch", F.lit(s["epoch"])).withColumn("idx", F.col("g") - F.lit(first))  # over all batches
             n_cand = log.count()
             g = s["g"] + n_cand if s["log"] == "full" else g
             chosen = choose_plan(n_cand, size) if plan == "auto" else plan

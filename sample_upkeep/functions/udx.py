@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType
 
 
 @udtf(returnType="rank: bigint, idx: bigint")
@@ -19,7 +20,7 @@ class SamplePlan:
             yield rank, idx
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def chi_square(hits: pd.Series, expected: pd.Series) -> float:
     """The chi-square sum of counts against their expectations."""
     return float(((hits - expected) ** 2 / expected).sum())
