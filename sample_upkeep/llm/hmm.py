@@ -312,7 +312,8 @@ def score_documents(docs: DataFrame, folds: int = 5, fold: int = 1, states: int
     vocabulary, least = make_vocabulary(counts, dictionary, classes)
     coded = stage_table(encode_documents(docs, context.broadcast(vocabulary), doc_id, text, folds, fold), "coded")
     train = coded.where(~F.col("held_out"))
-    both, n = co_occurrence(train, min(ANCHORS, vocabulary.classes))
+    anchors = min(ANCHORS, vocabulary.classes)
+    both, n = co_occurrence(train, anchors) if anchors else (np.zeros((0, 0)), 0)
     model = start_model(vocabulary, both, n, states)
     for _ in range(passes):
         model = next_model(vocabulary, expected_counts(train, context.broadcast(model), states), states)
