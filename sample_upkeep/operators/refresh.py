@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.blocks import BLOCK
-from ..plans.precompute import local, pick_slots, plan_array, plan_nomem, plan_stack
+from ..plans.precompute import local, pick_slots, plan_array, survivors, walk_nomem, walk_stack
 from .logging_phase import candidate_log, full_log
 from .seeding import candidates, last_in_slot, seed_reservoir
 
@@ -61,9 +61,9 @@ def planned_writes(log: DataFrame, size: int | Column, seed: int, plan: str = "n
     if plan in ("array", "array_unsorted"):
         slots = plan_array(counts, size, seed, F.col("_g1") - 1, plan == "array", algo, by, block)
     else:
-        chain = {"stack": plan_stack, "nomem": plan_nomem}[plan](counts.drop("_g1"), size, seed, algo, by, block)
-        quota = local(chain.groupBy(*by).agg(F.first("n_final").alias("quota")))
-        slots = pick_slots(quota, size, seed, algo, by, block).join(chain, [*by, "rank"])
+        walk = {"stack": walk_stack, "nomem": walk_nomem}[plan](counts.drop("_g1"), size, seed, algo, by, block)
+        chain, final = survivors(walk, by)
+        slots = pick_slots(final.withColumnRenamed("n_final", "quota"), size, seed, algo, by, block).join(chain, [*by, "rank"])
     columns = log.columns if payload is None else [*by, "idx", "pos", *payload]
     return slots.select(*by, "idx", F.col("slot").alias("_slot")).join(log.select(*columns).drop("slot"), [*by, "idx"]).withColumnRenamed("_slot", "slot")
 
@@ -81,7 +81,8 @@ def replayed_log(positions: DataFrame, size: int, base_rows: int, seed: int, alg
 def refresh_full_log(sample: DataFrame, feed: DataFrame, size: int, base_rows: int, seed: int, payload: list[str], plan: str = "nomem", algo: str = "xxhash64") -> DataFrame:
     """P5: refresh from a full log: count candidates, plan, find the survivors' positions, and
     fetch only those rows."""
-    writes = planned_writes(replayed_log(feed, size, base_rows, seed, algo), size, seed, plan, algo)
+    # numbers alone, kept while the plan is made and joined: the acceptances are drawn once
+    writes = planned_writes(replayed_log(feed, size, base_rows, seed, algo).persist(), size, seed, plan, algo)
     rows = full_log(feed, base_rows).select("pos", *payload).join(writes.select("epoch", "slot", "pos"), "pos")
     return overlay(sample, rows, payload)
 
@@ -91,7 +92,7 @@ def history(feed: DataFrame, size: int, base_rows: int, period: int, seed: int,
     epoch (0: from the base) and payload."""
     payload = payload or []
     base = seed_reservoir(feed.where(F.col("pos") <= base_rows), size, seed, payload, algo).withColumn("epoch", F.lit(0))
-    log = candidate_log(feed, size, base_rows, seed, period, algo)
+    log = candidate_log(feed, size, base_rows, seed, period, algo).persist()
     writes = planned_writes(log, size, seed, plan, algo, payload=payload)
     every = base.select("slot", "pos", "epoch", *payload).unionByName(writes.select("slot", "pos", "epoch", *payload))
     return every.groupBy("slot").agg(F.max_by("pos", "epoch").alias("pos"), F.max("epoch").alias("epoch"), *[F.max_by(c, "epoch").alias(c) for c in payload])

@@ -57,23 +57,29 @@ def _chain(counts: DataFrame, size: int | Column, seed: int, algo: str, by: tupl
     return ks.withColumn("step", F.when(F.col("k") > 0, gap(F.col("k"), m, seed, F.col("epoch"), algo) + 1).otherwise(F.lit(0)).cast("long"))
 
 
-def _ranked(chain: DataFrame, by: tuple[str, ...]) -> DataFrame:
-    """Survivors with their ascending rank: it follows from k, nothing is sorted."""
+def survivors(chain: DataFrame, by: tuple[str, ...] = KEYS) -> tuple[DataFrame, DataFrame]:
+    """Survivors with their ascending rank, which follows from k, so nothing is sorted; and their
+    number in each epoch (P4)."""
     alive = chain.where(F.col("idx") >= 1)
     final = local(alive.groupBy(*by).agg(F.count(F.lit(1)).alias("n_final")))
-    return alive.join(final, list(by)).select(*by, (F.col("n_final") - F.col("k")).alias("rank"), "idx", "n_final")
+    return alive.join(final, list(by)).select(*by, (F.col("n_final") - F.col("k")).alias("rank"), "idx", "n_final"), final
 
 
-def plan_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
-    """Walk back from the newest candidate by geometric gaps: (epoch, rank, idx, n_final).
+def walk_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+    """Walk back from the newest candidate by geometric gaps: (epoch, k, idx), below 1 too.
 
     The walk is a running sum of independent steps, taken block by block.
     """
     walked = running_sum(_chain(counts, size, seed, algo, by, block), "k", "step", "behind", by, block)
-    return _ranked(walked.withColumn("idx", F.col("n_cand") - F.col("behind")), by)
+    return walked.withColumn("idx", F.col("n_cand") - F.col("behind"))
 
 
-def plan_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
+def plan_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+    """The survivors of the walk: (epoch, rank, idx, n_final)."""
+    return survivors(walk_stack(counts, size, seed, algo, by, block), by)[0]
+
+
+def walk_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
     """Total the steps, then draw the same steps again and walk forward from the oldest.
 
     The first pass leaves one number for each block of steps; the second draws again what the
@@ -96,7 +102,12 @@ def plan_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xx
     total = chain.groupBy(*by).agg(F.sum("step").alias("total"))
     walked = running_sum(chain, "k", "step", "ahead", by, block, newest_first=True).join(total, list(by))
     # the start, then all steps older than this one
-    return _ranked(walked.withColumn("idx", F.col("n_cand") - F.col("total") + F.col("ahead") - F.col("step")), by)
+    return walked.withColumn("idx", F.col("n_cand") - F.col("total") + F.col("ahead") - F.col("step"))
+
+
+def plan_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
+    """The survivors of the replayed walk: (epoch, rank, idx, n_final)."""
+    return survivors(walk_nomem(counts, size, seed, algo, by, block, early_stop), by)[0]
 
 
 def pick_slots(quota: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:

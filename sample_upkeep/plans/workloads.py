@@ -40,7 +40,7 @@ def sweep_log(settings: DataFrame, n: int, seed: int, algo: str, block: int = BL
 def traffic(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str = "xxhash64", plan: str = "stack", block: int = BLOCK) -> DataFrame:
     """What each epoch of each setting moves."""
     frame = settings_frame(spark, settings)
-    log = sweep_log(frame, n, seed, algo, block)
+    log = sweep_log(frame, n, seed, algo, block).persist()
     writes = planned_writes(log, F.col("m"), seed, plan, algo, block, BY, payload=[])
     return epoch_traffic(log, writes, inserted_epochs(frame, n), BY)
 

@@ -189,8 +189,14 @@ ONE_LOG = f"WITH {sql.log('orders', 500, 1000, None)}"
 THROWN = f"{ONE_LOG}, last AS (SELECT slot, max(idx) AS idx FROM log GROUP BY slot)"
 
 
+def _order_log(spark, sf_dir, *payload):
+    """The orders' candidates in one epoch, kept while a refresh reads them more than once (a
+    keeper reads its log from storage)."""
+    return candidate_log(orders(spark, sf_dir).select("pos", *payload), *ORDERS[:2], SEED, algo=ALGO).persist()
+
+
 def _order_counts(spark, sf_dir):
-    log = candidate_log(orders(spark, sf_dir).select("pos"), *ORDERS[:2], SEED, algo=ALGO)
+    log = _order_log(spark, sf_dir)
     return log.groupBy("epoch").agg(F.count(F.lit(1)).alias("n_cand"), F.min("g").alias("_g1"))
 
 
@@ -234,7 +240,7 @@ REFRESHED = f"WITH {sql.refreshed('orders', 500, 1000, 'o_orderkey')} SELECT slo
 
 def _refreshed(spark, sf_dir, plan):
     feed, sample = _seeded(spark, sf_dir)
-    log = candidate_log(feed, *ORDERS[:2], SEED, algo=ALGO)
+    log = _order_log(spark, sf_dir, "o_orderkey")
     return refresh.refresh(sample, log, ORDERS[0], SEED, ["o_orderkey"], plan, ALGO).withColumnRenamed("o_orderkey", "key")
 
 
@@ -298,7 +304,7 @@ def q_updates(spark, sf_dir):
     feed = orders(spark, sf_dir)
     payload = ["o_orderkey", "o_orderstatus"]
     sample = seeding.seed_reservoir(feed.where(F.col("pos") <= base), m, SEED, payload, ALGO).withColumn("epoch", F.lit(0))
-    done = refresh.refresh(sample, candidate_log(feed, m, base, SEED, algo=ALGO), m, SEED, payload, "nomem", ALGO)
+    done = refresh.refresh(sample, _order_log(spark, sf_dir, *payload), m, SEED, payload, "nomem", ALGO)
     first = feed.where(F.col("o_orderkey") % 11 == 0).select("o_orderkey", F.col("o_orderkey").alias("seq"), F.lit("X").alias("o_orderstatus"))
     second = feed.where(F.col("o_orderkey") % 22 == 0).select("o_orderkey", (F.lit(1000000000) + F.col("o_orderkey")).alias("seq"), F.lit("Y").alias("o_orderstatus"))
     return changes.apply_updates(done, first.unionByName(second), "o_orderkey", ["o_orderstatus"]).select(F.col("o_orderkey").alias("key"), F.col("o_orderstatus").alias("status"))

@@ -1,5 +1,6 @@
 """Costs: published constants, closed forms and the orderings that the experiments report."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -22,6 +23,13 @@ def test_published_setting_derived_numbers():
     assert found[2.0, "file_read_write"] > found[2.0, "file_write"]
 
 
+def test_flushes_follow_the_expectation():
+    assert geomfile.flush_points([1, 1, 2, 3, 3, 2, 1], 2) == [3, 6]
+    rng = np.random.default_rng(1)
+    points = geomfile.flush_points(rng.integers(0, 10_000, 60_000).tolist(), 500)
+    assert np.diff(points).mean() == pytest.approx(geomfile.per_flush(10_000, 500), rel=0.02)
+
+
 def test_online_orderings(spark):
     n, m = 60_000, 600
     got = workloads.online_over_time(spark, m, m, n, 7).toPandas().pivot(index="checkpoint", columns="method", values="ms")
