@@ -27,9 +27,9 @@ STEPS = 3
 #: The share of a group that a concentration step keeps.
 KEEP = 0.75
 #: Least standard deviation of each rate, as transformed.
-FLOORS = (0.06, 0.06, 0.10, 0.10)
+FLOORS = (0.06, 0.06, 0.20, 0.16)
 #: Squared distance beyond which a document is rejected: far in the tail of chi-square with 4 degrees.
-CUTOFF = 40.0
+CUTOFF = 25.0
 #: The median of chi-square with 4 degrees of freedom.
 CHI_MEDIAN = 3.3567
 DIMS = range(4)
