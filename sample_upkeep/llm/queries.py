@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, hmm, host_reputation, jaccard_trie, lengths, mixing, pu_quality, robust_rules, secret_scan, token_store
+from . import decontam, hmm, host_reputation, jaccard_trie, lengths, mixing, oracle_sql, pu_quality, robust_rules, secret_scan, token_store
 
 
 def tokenizer_path() -> str:
@@ -62,4 +62,9 @@ def op10_hidden_markov(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f for f in (op1_source_mix, op2_pu_quality, op3_token_planes, op4_jaccard_trie, op5_benchmark_windows, op6_robust_rules, op7_length_histogram, op8_host_reputation, op9_secret_scan, op10_hidden_markov)
 }
-ORACLES: dict[str, str] = {"op1_source_mix": mixing.ORACLE, "op8_host_reputation": host_reputation.ORACLE}
+ORACLES: dict[str, str] = {
+    "op1_source_mix": mixing.ORACLE,
+    "op4_jaccard_trie": oracle_sql.JACCARD,
+    "op5_benchmark_windows": oracle_sql.WINDOWS,
+    "op8_host_reputation": host_reputation.ORACLE,
+}
