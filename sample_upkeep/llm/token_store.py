@@ -191,7 +191,10 @@ def write_shards(tokens: DataFrame, out_dir: str, width: int, kind: str = "byte"
         if writer is not None:
             size = writer.close()
             out.close()
-            where.move(name, f"{base}/shard-{shard:06d}.ids")
+            final = f"{base}/shard-{shard:06d}.ids"
+            if where.get_file_info(final).is_file:  # of an earlier attempt; some stores do not rename over it
+                where.delete_file(final)
+            where.move(name, final)
             yield pa.RecordBatch.from_pydict({
                 "shard": pa.array([shard], pa.int64()), "path": [f"{out_dir}/shard-{shard:06d}.ids"], "n_docs": pa.array([len(writer.lengths)], pa.int64()),
                 "n_tokens": pa.array([sum(writer.lengths)], pa.int64()), "n_bytes": pa.array([size], pa.int64()),
