@@ -13,14 +13,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import stage_table
 from .tokenise import encoded
 
 BAND = 1024
 
 
 def length_histogram(docs: DataFrame, path: str, **columns) -> DataFrame:
-    """(n_tokens, n_docs): exact."""
-    return encoded(docs, path, ids=False, **columns).groupBy("n_tokens").agg(F.count(F.lit(1)).alias("n_docs"))
+    """(n_tokens, n_docs): exact; written once, so texts are encoded once however often it is read."""
+    counted = encoded(docs, path, ids=False, **columns).groupBy("n_tokens").agg(F.count(F.lit(1)).alias("n_docs"))
+    return stage_table(counted, "histogram")
 
 
 def suffix_sums(histogram: DataFrame) -> DataFrame:
