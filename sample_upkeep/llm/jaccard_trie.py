@@ -4,7 +4,8 @@ A document's set is its distinct word n-grams, as 64-bit numbers. Two sets link
 similarity is at least ``percent`` / 100.
 
 1. One pass over the texts gives each set's size, a 128-bit digest, and its tokens in a lower part
-   of the number range (or, if more, as many of its smallest as a prefix needs). Sets with equal
+   of the number range (or, if more, as many of its smallest as a prefix needs); small sets give
+   all their tokens, and are joined among themselves by those. Sets with equal
    digests are one class; one document stands for it.
 2. Those tokens are counted over all documents. In the global order - counted tokens by rising
    count, then the others - a set's first ``size - ceil(similarity * size) + 1`` tokens are its
@@ -16,7 +17,7 @@ similarity is at least ``percent`` / 100.
    as soon as the tokens that remain cannot make up what is missing. Subtrees whose sets are in
    the walker's component already are left too: only components are asked for.
 4. A block too large for a task is dealt to tiles. Tiles are joined within themselves; then a few
-   sets of each component found are joined; then only sets outside the block's largest component
+   sets of each tile's largest component are joined; then only sets outside the block's largest component
    are joined with all tiles. So a group of very many near copies costs about its size.
 
 Defined cases: null and empty texts have the empty set and link with nothing; texts of fewer
@@ -31,12 +32,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import stage_table
 from .components import connected_components
 
+#: Sets of up to so many shingles are joined with each other over all their tokens; larger ones, and
+#: those that may link with them, over the counted part. Tokens of the first kind are marked.
+SMALL = 160
+SMALL_MARK = np.uint64(0xA5A5A5A5A5A5A5A5)
 #: Shingles, and sets, that a task joins at once.
 TILE_SHINGLES = 400_000
 TILE_SETS = 2_000
@@ -98,14 +103,20 @@ def prefix_size(size: int, percent: int) -> int:
     return size - -(-percent * size // 100) + 1
 
 
+def _lists(arrays: list[np.ndarray]) -> pa.ListArray:
+    ends = np.concatenate([[0], np.cumsum([len(a) for a in arrays])]).astype(np.int32)
+    return pa.ListArray.from_arrays(ends, pa.array(np.concatenate([np.empty(0, np.uint64), *arrays]).view(np.int64)))
+
+
 def set_table(docs: DataFrame, n: int, percent: int, doc_id: str, text: str) -> DataFrame:
-    """row, doc_id, size, counted (its tokens below the limit), d1, d2, tokens."""
+    """row, doc_id, size, counted (its tokens below the limit), d1, d2, and the tokens to count: of
+    small sets all, of large ones those below the limit or, if more, enough for a prefix."""
     kind = docs.schema[doc_id].dataType.simpleString()
     limit = np.uint64(counted_below(percent))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sizes, counted, d1, d2, tokens = [], [], [], [], []
+            sizes, counted, d1, d2, small, large = [], [], [], [], [], []
             for t in batch.column(1).to_pylist():
                 own = shingles(t, n)
                 k = int(np.searchsorted(own, limit))
@@ -114,16 +125,15 @@ def set_table(docs: DataFrame, n: int, percent: int, doc_id: str, text: str) ->
                 a, b = digest(own)
                 d1.append(a)
                 d2.append(b)
-                tokens.append(own[: max(k, prefix_size(len(own), percent))].view(np.int64) if len(own) else own.view(np.int64))
-            flat = np.concatenate([np.empty(0, np.int64), *tokens])
-            ends = np.concatenate([[0], np.cumsum([len(t) for t in tokens])]).astype(np.int32)
+                small.append(own ^ SMALL_MARK if len(own) <= SMALL else own[:0])
+                large.append(own[: max(k, prefix_size(len(own), percent))] if 100 * len(own) > percent * SMALL else own[:0])
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(sizes, pa.int32()), pa.array(counted, pa.int32()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.ListArray.from_arrays(ends, pa.array(flat))],
-                names=["doc_id", "size", "counted", "d1", "d2", "tokens"],
+                [batch.column(0), pa.array(sizes, pa.int32()), pa.array(counted, pa.int32()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), _lists(small), _lists(large)],
+                names=["doc_id", "size", "counted", "d1", "d2", "small", "large"],
             )
 
     own = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).cast("string").alias("text"))
-    shape = f"doc_id {kind}, size int, counted int, d1 bigint, d2 bigint, tokens array<bigint>"
+    shape = f"doc_id {kind}, size int, counted int, d1 bigint, d2 bigint, small array<bigint>, large array<bigint>"
     return own.mapInArrow(run, shape).withColumn("row", F.monotonically_increasing_id())
 
 
@@ -250,11 +260,13 @@ def linked_classes(blocks: DataFrame, percent: int) -> DataFrame:
     large = sets.where(F.col("tiles") > 1)
     if not large.take(1):
         return links
-    # a few sets of each component of each tile, dealt to tasks of a bounded number of tiles
+    # a few sets of each tile's largest component, dealt to tasks of a bounded number of tiles
     large = stage_table(_rooted(large, links), "sets")
-    place = F.row_number().over(_window("block", "t", "root", order="cls"))
-    group = F.floor(F.col("t") / 64).cast("int")
-    standins = large.withColumn("place", place).where(F.col("place") <= STANDINS)
+    sizes = large.groupBy("block", "t", "root").agg(F.count(F.lit(1)).alias("k"))
+    main = sizes.groupBy("block", "t").agg(F.max_by("root", F.struct("k", "root")).alias("root"))
+    place = F.row_number().over(Window.partitionBy("block", "t").orderBy("cls"))
+    standins = large.join(main, ["block", "t", "root"], "left_semi").withColumn("place", place).where(F.col("place") <= STANDINS)
+    group = F.floor(F.col("t") / 256).cast("int")
     chosen = standins.select("block", group.alias("r"), group.alias("t"), "cls", "root", F.lit(True).alias("probe"), "ids")
     links = stage_table(links.union(_run_tasks(chosen, percent)), "links")
     # what the largest component does not hold is joined with every tile
@@ -272,24 +284,19 @@ def linked_classes(blocks: DataFrame, percent: int) -> DataFrame:
     return links.union(_run_tasks(members.union(probes), percent))
 
 
-def _window(*keys: str, order: str):
-    from pyspark.sql import Window
-
-    return Window.partitionBy(*keys).orderBy(order)
-
-
 def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
     """(node, root): classes that may link, and the block that holds them."""
-    flat = table.select("row", F.explode("tokens").alias("tok"))
+    kinds = F.array(F.struct(F.lit(True).alias("all"), F.col("small").alias("t")), F.struct(F.lit(False).alias("all"), F.col("large").alias("t")))
+    flat = table.select("row", F.inline(kinds)).select("row", "all", F.explode("t").alias("tok"))
     often = flat.groupBy("tok").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
-    shared = stage_table(flat.join(often, "tok").select("tok", "row"), "shared")
+    shared = stage_table(flat.join(often, "tok").select("tok", "row", "all"), "shared")
     # of each class one document stays, and its tokens are counted once
     shared = shared.join(classes.select("row", "cls", "size", "counted"), "row").drop("row")
     often = shared.groupBy("tok").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
     shared = shared.join(often, "tok")
-    low = (F.col("tok") >= 0) & (F.col("tok") < counted_below(percent))
-    own = shared.groupBy("cls").agg(
-        F.first("size").alias("size"), F.first("counted").alias("counted"),
+    low = F.col("all") | (F.col("tok") >= 0) & (F.col("tok") < counted_below(percent))
+    own = shared.groupBy("cls", "all").agg(
+        F.first("size").alias("size"), F.first(F.when(F.col("all"), F.col("size")).otherwise(F.col("counted"))).alias("counted"),
         F.collect_list(F.when(low, F.struct("c", "tok"))).alias("first"), F.collect_list(F.when(~low, F.col("tok"))).alias("later"),
     )
     prefix = F.col("size") - F.ceil(F.lit(percent) * F.col("size") / 100).cast("int") + 1

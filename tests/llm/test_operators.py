@@ -218,7 +218,9 @@ def test_trie_join_task():
     assert root == found
 
 
-def test_connected_components(spark):
+@pytest.mark.parametrize("task_edges", [0, 10**6])
+def test_connected_components(spark, monkeypatch, task_edges):
+    monkeypatch.setattr(components, "TASK_EDGES", task_edges)
     edges = [(i, i + 1) for i in range(30)] + [(100, 7), (50, 51), (51, 50), (60, 60)] + [(200, 200 + i) for i in range(1, 40)]
     got = {r.node: r.root for r in components.connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
     assert got == {i: 0 for i in range(31)} | {100: 0, 50: 50, 51: 50} | {200 + i: 200 for i in range(40)}
