@@ -102,9 +102,11 @@ def test_occupancy_is_the_immediate_sample(spark):
     assert rows(then, "slot", "pos") == rows(refresh.immediate(feed.where("pos <= 1234"), 50, 7, []), "slot", "pos")
 
 
-def test_plans_do_not_gather_rows(spark):
+def test_plans_stay_in_the_engine(spark):
+    """No Python in planning or logging; every window over rows is partitioned by a block."""
     feed = spark.range(1, 100_001).withColumnRenamed("id", "pos")
-    plan = precompute.plan_stack(precompute.one_epoch(spark, 50_000), 40_000, 7)._jdf.queryExecution().executedPlan().toString()
-    assert "WholeStageCodegen" in plan or "*(" in plan
-    log = logging_phase.candidate_log(feed, 1000, 2000, 7)._jdf.queryExecution().optimizedPlan().toString()
-    assert "Python" not in log
+    for df in (precompute.plan_stack(precompute.one_epoch(spark, 50_000), 40_000, 7), logging_phase.candidate_log(feed, 1000, 2000, 7)):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        assert "Python" not in plan and "Arrow" not in plan
+        over_rows = [line for line in plan.splitlines() if "row_number()" in line]
+        assert all("_block" in line for line in over_rows)
