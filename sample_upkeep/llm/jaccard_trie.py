@@ -14,11 +14,11 @@ similarity is at least ``percent`` / 100.
 3. Sets that share prefix tokens, directly or through others, form blocks. Each block's sets are
    fetched once; a task stores them in a prefix tree, frequent tokens first, and walks it for each
    set: the overlap of a shared path is worked out once for all sets below, and a subtree is left
-   as soon as the tokens that remain cannot make up what is missing. Subtrees whose sets are in
-   the walker's component already are left too: only components are asked for.
-4. A block too large for a task is dealt to tiles. Tiles are joined within themselves; then a few
-   sets of each tile's largest component are joined; then only sets outside the block's largest component
-   are joined with all tiles. So a group of very many near copies costs about its size.
+   as soon as the tokens that remain cannot make up what is missing. Every link is given, with its
+   overlap.
+4. A block too large for a task is dealt to tiles. Tiles are joined within themselves; a set goes
+   to another tile only if it shares a prefix token with a set there.
+5. Components are those of all links. Links between equal sets are those of the members of a class.
 
 Defined cases: null and empty texts have the empty set and link with nothing; texts of fewer
 words than ``n`` have one n-gram, the whole sequence; rows that share an id are rows of their own,
@@ -32,7 +32,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import stage_table
@@ -45,8 +45,6 @@ SMALL_MARK = np.uint64(0xA5A5A5A5A5A5A5A5)
 #: Shingles, and sets, that a task joins at once.
 TILE_SHINGLES = 400_000
 TILE_SETS = 2_000
-#: Sets that stand for a component of a tile in the second round.
-STANDINS = 4
 #: Ids that are broadcast to fetch texts; beyond, a shuffled join.
 BROADCAST_IDS = 1_000_000
 WORDS_KEPT = 500_000
@@ -173,9 +171,8 @@ class Trie:
                 cuts = [lo, *(i for i in range(lo + 1, hi) if common[i] == end), hi]
                 stack += [(a, b, end, node) for a, b in zip(cuts, cuts[1:], strict=False)]
 
-    def partners(self, own: list[int], percent: int, leave) -> Iterator[int]:
-        """Sets that link with ``own`` (sorted ranks). ``leave(lo, hi)`` is asked before a walk
-        below a node, and after each set that is given."""
+    def partners(self, own: list[int], percent: int, first: int = 0) -> Iterator[tuple[int, int]]:
+        """Sets from place ``first`` on that link with ``own`` (sorted ranks), and the overlap."""
         size, mine = len(own), set(own)
         whole = 100 + percent
         stack = [(0, 0, 0)] if self.lo else []
@@ -183,7 +180,7 @@ class Trie:
             node, depth, overlap = stack.pop()
             lo, hi = self.lo[node], self.hi[node]
             most, least = self.most[node], self.least[node]
-            if 100 * least * percent > 10000 * size or 100 * size * percent > 10000 * most or leave(lo, hi):
+            if 100 * least * percent > 10000 * size or 100 * size * percent > 10000 * most or hi <= first:
                 continue
             path = self.path[node]
             depth += len(path)
@@ -196,96 +193,75 @@ class Trie:
             if self.kids[node]:
                 stack += [(k, depth, overlap) for k in self.kids[node]]
             else:  # equal sets share a leaf
-                for i in range(lo, hi):
+                for i in range(max(lo, first), hi):
                     if 100 * overlap >= percent * (size + len(self.sets[i]) - overlap):
-                        yield i
+                        yield i, overlap
 
 
-def join_task(names: list[int], sets: list[np.ndarray], roots: list[int], probes: list[bool], percent: int) -> list[tuple[int, int]]:
-    """Links that connect what was not connected: sets marked as probes walk the tree of all.
-
-    ``roots``: components known before.
-    """
+def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], percent: int) -> list[tuple[int, int, int]]:
+    """Every link (a, b, overlap): of each probe with each set that is none or, without any probe,
+    of the sets with each other."""
     tokens, at, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     rank = np.empty(len(tokens), np.int32)
     rank[np.lexsort((tokens, -counts))] = np.arange(len(tokens))
     ends = np.cumsum([len(s) for s in sets])[:-1]
     ranked = [np.sort(r) for r in np.split(rank[at], ends)]
-    order = sorted(range(len(sets)), key=lambda i: ranked[i].astype(">i4").tobytes())
-    trie = Trie([ranked[i] for i in order])
-    label = np.unique(np.array([roots[i] for i in order]), return_inverse=True)[1]
-    links = []
-    for place, i in enumerate(order):
-        if not probes[i]:
-            continue
+    held = sorted((i for i in range(len(sets)) if not probes[i]), key=lambda i: ranked[i].astype(">i4").tobytes())
+    trie = Trie([ranked[i] for i in held])
+    walkers = [(i, 0) for i in range(len(sets)) if probes[i]] or [(i, place + 1) for place, i in enumerate(held)]
+    return [(names[i], names[held[other]], overlap) for i, first in walkers for other, overlap in trie.partners(ranked[i].tolist(), percent, first)]
 
-        def leave(lo: int, hi: int, place: int = place) -> bool:
-            part = label[lo:hi]
-            return bool((part == label[place]).all())
 
-        for other in trie.partners(ranked[i].tolist(), percent, leave):
-            if label[other] != label[place]:
-                links.append((names[i], names[order[other]]))
-                label[label == label[other]] = label[place]
-    return links
+def join_task(names: list[int], sets: list[np.ndarray], roots: list[int], probes: list[bool], percent: int) -> list[tuple[int, int]]:
+    """Links, without overlaps, of the sets with each other that concern a probe and lie between
+    different ``roots``."""
+    probe, root = dict(zip(names, probes, strict=True)), dict(zip(names, roots, strict=True))
+    return [(a, b) for a, b, _ in link_task(names, sets, [False] * len(sets), percent) if (probe[a] or probe[b]) and root[a] != root[b]]
 
 
 def _run_tasks(rows: DataFrame, percent: int) -> DataFrame:
-    """(block, r, t, cls, root, probe, ids) to links (a, b): one task for each (block, r, t)."""
+    """(block, r, t, cls, probe, ids) to links (a, b, overlap), a below b: one task for each (block, r, t)."""
 
     def run(pdf):
         import pandas as pd
 
-        pdf = pdf.sort_values("probe", ascending=False).drop_duplicates("cls")
         sets = [np.frombuffer(b, np.uint64) for b in pdf["ids"]]
-        links = join_task(pdf["cls"].tolist(), sets, pdf["root"].tolist(), pdf["probe"].tolist(), percent) if len(sets) > 1 else []
-        return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
+        links = link_task(pdf["cls"].tolist(), sets, pdf["probe"].tolist(), percent) if len(sets) > 1 else []
+        found = np.array(links, np.int64).reshape(-1, 3)
+        return pd.DataFrame({"a": found[:, :2].min(1), "b": found[:, :2].max(1), "overlap": found[:, 2]})
 
-    return rows.groupBy("block", "r", "t").applyInPandas(run, "a bigint, b bigint")
+    return rows.groupBy("block", "r", "t").applyInPandas(run, "a bigint, b bigint, overlap bigint")
 
 
-def _rooted(sets: DataFrame, links: DataFrame) -> DataFrame:
-    """``sets`` with their component as the links tell it."""
-    found = connected_components(links)
-    return sets.drop("root").join(found, F.col("cls") == F.col("node"), "left").withColumn("root", F.coalesce("root", "cls")).drop("node")
+def _parts(size: str):
+    return F.greatest(F.ceil(F.sum(size) / TILE_SHINGLES), F.ceil(F.count(F.lit(1)) / TILE_SETS)).cast("int")
 
 
-def linked_classes(blocks: DataFrame, percent: int) -> DataFrame:
-    """(block, cls, size, ids) to links (a, b) that connect each component."""
-    weight = blocks.groupBy("block").agg(F.sum("size").alias("w"), F.count(F.lit(1)).alias("k"))
-    tiles = F.greatest(F.ceil(F.col("w") / TILE_SHINGLES), F.ceil(F.col("k") / TILE_SETS)).cast("int")
-    sets = blocks.join(weight, "block").withColumn("tiles", tiles).drop("w", "k")
-    sets = stage_table(sets.withColumn("t", F.pmod(F.xxhash64("cls"), F.col("tiles")).cast("int")).withColumn("root", F.col("cls")), "sets")
-    links = stage_table(_run_tasks(sets.select("block", F.col("t").alias("r"), "t", "cls", "root", F.lit(True).alias("probe"), "ids"), percent), "links")
+def class_links(blocks: DataFrame, prefixes: DataFrame, percent: int) -> DataFrame:
+    """(block, cls, size, ids) and (cls, tok) to all links (a, b, overlap)."""
+    tile = F.pmod(F.xxhash64("cls"), F.col("tiles")).cast("int")
+    sets = stage_table(blocks.join(blocks.groupBy("block").agg(_parts("size").alias("tiles")), "block").withColumn("t", tile), "sets")
+    rows = sets.select("block", F.lit(0).alias("r"), "t", "cls", F.lit(False).alias("probe"), "ids")
     large = sets.where(F.col("tiles") > 1)
     if not large.take(1):
-        return links
-    # a few sets of each tile's largest component, dealt to tasks of a bounded number of tiles
-    large = stage_table(_rooted(large, links), "sets")
-    sizes = large.groupBy("block", "t", "root").agg(F.count(F.lit(1)).alias("k"))
-    main = sizes.groupBy("block", "t").agg(F.max_by("root", F.struct("k", "root")).alias("root"))
-    place = F.row_number().over(Window.partitionBy("block", "t").orderBy("cls"))
-    standins = large.join(main, ["block", "t", "root"], "left_semi").withColumn("place", place).where(F.col("place") <= STANDINS)
-    group = F.floor(F.col("t") / 256).cast("int")
-    chosen = standins.select("block", group.alias("r"), group.alias("t"), "cls", "root", F.lit(True).alias("probe"), "ids")
-    links = stage_table(links.union(_run_tasks(chosen, percent)), "links")
-    # what the largest component does not hold is joined with every tile
-    large = stage_table(_rooted(large, links), "sets")
-    sizes = large.groupBy("block", "root").agg(F.count(F.lit(1)).alias("k"))
-    core = sizes.groupBy("block").agg(F.max_by("root", F.struct("k", "root")).alias("core"))
-    large = large.join(core, "block").withColumn("rim", F.col("root") != F.col("core"))
-    rims = large.where("rim").groupBy("block").agg(F.greatest(F.ceil(F.sum("size") / TILE_SHINGLES), F.ceil(F.count(F.lit(1)) / TILE_SETS)).cast("int").alias("rims"))
-    large = large.join(rims, "block")
-    every = F.explode(F.sequence(F.lit(0), F.col("rims") - 1))
-    members = large.select("block", every.alias("r"), "t", "cls", "root", F.lit(False).alias("probe"), "ids")
-    own = F.pmod(F.xxhash64("cls", F.lit(1)), F.col("rims")).cast("int")
-    tile = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
-    probes = large.where("rim").select("block", own.alias("r"), tile.alias("t"), "cls", "root", F.lit(True).alias("probe"), "ids")
-    return links.union(_run_tasks(members.union(probes), percent))
-
-
-def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """(node, root): classes that may link, and the block that holds them."""
+        return _run_tasks(rows, percent)
+    # a set visits the later tiles that hold one of its prefix tokens, in parts of a tile's size
+    own = prefixes.join(large.select("block", "cls", "size", "t"), "cls")
+    there = own.select("tok", F.col("t").alias("to")).distinct()
+    visits = own.join(there, "tok").where(F.col("to") > F.col("t")).select("block", "cls", "size", F.col("to").alias("t")).distinct()
+    visits = stage_table(visits, "visits")
+    parts = visits.groupBy("block", "t").agg(_parts("size").alias("parts"))
+    part = (F.pmod(F.xxhash64("cls", F.lit(1)), F.col("parts")) + 1).cast("int")
+    visits = visits.join(parts, ["block", "t"]).select("block", part.alias("r"), "t", "cls")
+    hosts = visits.select("block", "r", "t").distinct().join(large.select("block", "t", "cls", "ids"), ["block", "t"])
+    guests = visits.join(large.select("cls", "ids"), "cls")
+    for more, probe in ((hosts, False), (guests, True)):
+        rows = rows.union(more.select("block", "r", "t", "cls", F.lit(probe).alias("probe"), "ids"))
+    return _run_tasks(rows, percent)
+
+
+def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
+    """(node, root): classes that may link, and the block that holds them; (cls, tok): their prefixes."""
     kinds = F.array(F.struct(F.lit(True).alias("all"), F.col("small").alias("t")), F.struct(F.lit(False).alias("all"), F.col("large").alias("t")))
     flat = table.select("row", F.inline(kinds)).select("row", "all", F.explode("t").alias("tok"))
     often = flat.groupBy("tok").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
@@ -306,15 +282,18 @@ def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> Data
     own = own.select("cls", F.explode(F.concat(kept, F.when(F.col("counted") < prefix, F.col("later")).otherwise(F.array().cast("array<bigint>")))).alias("tok"))
     own = stage_table(own, "prefixes")
     hubs = own.groupBy("tok").agg(F.min("cls").alias("hub"), F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
-    return connected_components(own.join(hubs, "tok").select(F.col("cls").alias("a"), F.col("hub").alias("b")))
+    return connected_components(own.join(hubs, "tok").select(F.col("cls").alias("a"), F.col("hub").alias("b"))), own
 
 
-def jaccard_components(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id of every document."""
+def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame]:
+    """All links: of every document doc_id, n_shingles, cls (the class of its set, null for the
+    empty set) and representative (the smallest id of the class); of every two classes that link
+    a, b and overlap, a below b. Documents of one class are links too, of overlap n_shingles."""
     table = stage_table(set_table(docs, n, percent, doc_id, text), "shingles")
     narrow = table.where(F.col("size") > 0).groupBy("size", "d1", "d2").agg(F.min("doc_id").alias("low"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("one"), F.first("counted").alias("counted"))
     classes = stage_table(narrow.select("size", "d1", "d2", "low", "counted", F.col("one.row").alias("row")).withColumn("cls", F.monotonically_increasing_id()), "classes")
-    blocks = stage_table(candidate_blocks(table, classes, percent), "blocks")
+    blocks, prefixes = candidate_blocks(table, classes, percent)
+    blocks = stage_table(blocks, "blocks")
     wanted = stage_table(classes.join(blocks, F.col("cls") == F.col("node")).select("size", "d1", "d2", "low", "cls", F.col("root").alias("block")), "wanted")
     ids = wanted.select(F.col("low").alias("__low")).distinct()
     if wanted.count() <= BROADCAST_IDS:
@@ -333,12 +312,32 @@ def jaccard_components(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: s
 
     fetched = texts.select("text").mapInArrow(sets, "size int, d1 bigint, d2 bigint, ids binary")
     fetched = fetched.join(wanted, ["size", "d1", "d2"]).select("block", "cls", "size", "ids").dropDuplicates(["block", "cls"])
-    roots = connected_components(linked_classes(stage_table(fetched, "fetched"), percent))
+    links = stage_table(class_links(stage_table(fetched, "fetched"), prefixes, percent), "links")
+    named = classes.select("size", "d1", "d2", "cls", F.col("low").alias("representative"))
+    members = table.select("doc_id", "size", "d1", "d2").join(named, ["size", "d1", "d2"], "left")
+    return members.select("doc_id", F.col("size").cast("long").alias("n_shingles"), "cls", "representative"), links
+
+
+def link_counts(members: DataFrame, links: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, n_links of every document: its links with documents of its own class and
+    of those that link with it."""
+    copies = members.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.count(F.lit(1)).alias("k"))
+    both = links.select(F.col("a").alias("cls"), F.col("b").alias("other")).union(links.select("b", "a"))
+    outer = both.join(copies.select(F.col("cls").alias("other"), "k"), "other").groupBy("cls").agg(F.sum("k").alias("outer"))
+    counts = copies.join(outer, "cls", "left").select("cls", (F.col("k") - 1 + F.coalesce("outer", F.lit(0))).alias("n_links"))
+    return members.join(counts, "cls", "left").select("doc_id", "n_shingles", F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
+def jaccard_components(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """doc_id, n_shingles, component_id of every document, from all links."""
+    members, links = jaccard_links(docs, n, percent, doc_id, text)
+    members = stage_table(members, "members")
+    roots = connected_components(links.select("a", "b"))
+    classes = members.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.min("representative").alias("low"))
     joined = classes.join(roots, F.col("cls") == F.col("node"), "left").withColumn("root", F.coalesce("root", "cls"))
     low = joined.groupBy("root").agg(F.min("low").alias("component_id"))
-    named = joined.join(low, "root").select("size", "d1", "d2", "component_id")
-    out = table.select("doc_id", "size", "d1", "d2").join(named, ["size", "d1", "d2"], "left")
-    return out.select("doc_id", F.col("size").cast("long").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    out = members.join(joined.join(low, "root").select("cls", "component_id"), "cls", "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, doc_id: str = "doc_id", **options) -> DataFrame:

@@ -195,6 +195,27 @@ def test_jaccard_join(spark, docs, rows, none, monkeypatch, limits):
         assert jaccard_trie.jaccard_components(none).count() == 0
 
 
+@pytest.mark.parametrize("limits", [(400_000, 2000, 160), (600, 6, 20)])
+def test_jaccard_links_are_all_given(spark, docs, rows, monkeypatch, limits):
+    for name, value in zip(("TILE_SHINGLES", "TILE_SETS", "SMALL"), limits, strict=True):
+        monkeypatch.setattr(jaccard_trie, name, value)
+    for texts in (near_copies(60, 3), [(r[0], r[1]) for r in rows if r[0] is not None][:-1]):
+        sets = {}
+        for i, t in texts:
+            w = WORD.findall((t or "").translate(UPPER))
+            sets[i] = {tuple(w[k : k + 4]) for k in range(max(1, len(w) - 3))} if w else set()
+        want = {(a, b): len(sets[a] & sets[b]) for a in sets for b in sets if a < b and sets[a] and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])}
+        members, links = (x.cache() for x in jaccard_trie.jaccard_links(spark.createDataFrame(texts, "doc_id long, text string")))
+        held = {}
+        for r in members.collect():
+            held.setdefault(r.cls, []).append((r.doc_id, r.n_shingles))
+        got = [(*sorted((x, y)), r.overlap) for r in links.collect() for x, _ in held[r.a] for y, _ in held[r.b]]
+        got += [(*sorted((x, y)), n) for c, own in held.items() if c is not None for k, (x, n) in enumerate(own) for y, _ in own[:k]]
+        assert len(got) == len(set(got)) and {(a, b): n for a, b, n in got} == want and len(want) > 5
+        degree = Counter(x for pair in want for x in pair)
+        assert {r.doc_id: r.n_links for r in jaccard_trie.link_counts(members, links).collect()} == {i: degree[i] for i in sets}
+
+
 def test_one_of_each(docs, rows):
     kept = jaccard_trie.one_of_each(docs, n=5, percent=80)
     want = {i for i, (_, c) in brute_components([(r[0], r[1]) for r in rows if r[0] is not None], 5, 80).items() if i == c}
