@@ -26,8 +26,10 @@ SMALL = 50
 STEPS = 3
 #: The share of a group that a concentration step keeps.
 KEEP = 0.75
-#: Least standard deviation of each rate, as transformed.
-FLOORS = (0.06, 0.06, 0.20, 0.16)
+#: Least standard deviation of each rate, as transformed, against groups whose scatter is zero.
+#: Where all others have none, a share of sin(5 * floor)^2 rejects alone: 9 % symbols, 23 %
+#: repeated lines or words, well inside what the base rules leave.
+FLOORS = (0.06, 0.06, 0.10, 0.10)
 #: Squared distance beyond which a document is rejected: far in the tail of chi-square with 4 degrees.
 CUTOFF = 25.0
 #: The median of chi-square with 4 degrees of freedom.

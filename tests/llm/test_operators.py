@@ -308,6 +308,26 @@ def test_repeated_words(spark):
     assert [r.n for r in df.collect()] == [brute_statistics(t)[4] for t in texts]
 
 
+def test_each_rate_rejects_alone(spark):
+    words = [[f"{'abcdefghij'[(i + j) % 10]}{(31 * i + 7 * j) % 100:02}{j:03}" for j in range(120)] for i in range(150)]
+    lines = [" ".join(words[0][j : j + 2]) for j in range(0, 120, 2)]
+    texts = ["\n".join(" ".join(w[j : j + 2]) for j in range(0, 120, 2)) for w in words]
+    odd = {
+        "words": "\n".join(" ".join(w * 3 for w in x.split()) for x in lines),
+        "symbols": "\n".join(x[:-2] + "##" for x in lines),
+        "lines": "\n".join("same line" if i % 5 in (0, 2) else x for i, x in enumerate(lines)),
+        "repeats": " ".join(words[0][:84] + words[0][:18] * 2),
+    }
+    table = spark.createDataFrame([(str(i), t, "en", "a") for i, t in enumerate(texts)] + [(k, t, "en", "a") for k, t in odd.items()], "doc_id string, text string, lang string, source string")
+    got = {r.doc_id: r for r in robust_rules.judge(table).collect()}
+    assert not any(r.base_failed for r in got.values())
+    assert {k for k, r in got.items() if not r.kept} == set(odd)
+    # each of them is odd in one rate only
+    assert got["lines"].n_repeat_words == got["words"].n_repeat_words == got["symbols"].n_repeat_words == 0 < got["repeats"].n_repeat_words
+    assert got["words"].n_dup_lines == got["symbols"].n_dup_lines == got["repeats"].n_dup_lines == 0 < got["lines"].n_dup_lines
+    assert {k for k, r in got.items() if r.n_symbols} == {"symbols"}
+
+
 def test_robust_estimates_reject_outliers(spark):
     rng = np.random.default_rng(1)
     x = np.concatenate([rng.normal(0, 0.3, (400, 4)), rng.normal(4, 0.1, (60, 4))])
