@@ -119,16 +119,16 @@ def q_ignored_rows(spark, sf_dir):
 # ---- first samples
 
 
-@query(f"WITH {sql.life('orders', 500)} {sql.owner('(SELECT * FROM cands WHERE pos <= 1000)', 'pos, o_orderkey AS key', 'pos')}")
+@query(f"WITH {sql.life('orders', 500)} {sql.owner('cands', 'pos, o_orderkey AS key', 'pos')}")
 def q_seed_reservoir(spark, sf_dir):
-    m, base, _ = ORDERS
-    return seeding.seed_sample(orders(spark, sf_dir).where(F.col("pos") <= base), m, SEED, ["o_orderkey"], algo=ALGO).withColumnRenamed("o_orderkey", "key")
+    m, _, _ = ORDERS
+    return seeding.seed_sample(orders(spark, sf_dir), m, SEED, ["o_orderkey"], algo=ALGO).withColumnRenamed("o_orderkey", "key")
 
 
-@query(f"WITH feed AS ({sql.FEEDS['orders']}) SELECT row_number() OVER (ORDER BY {sql.u('init', 'pos')}, pos) AS slot, pos, o_orderkey AS key FROM feed WHERE pos <= 1000 QUALIFY slot <= 500")
+@query(f"WITH feed AS ({sql.FEEDS['orders']}) SELECT row_number() OVER (ORDER BY {sql.u('init', 'pos')}, pos) AS slot, pos, o_orderkey AS key FROM feed QUALIFY slot <= 500")
 def q_seed_bottom_k(spark, sf_dir):
-    m, base, _ = ORDERS
-    return seeding.seed_sample(orders(spark, sf_dir).where(F.col("pos") <= base), m, SEED, ["o_orderkey"], "bottom_k", ALGO).withColumnRenamed("o_orderkey", "key")
+    m, _, _ = ORDERS
+    return seeding.seed_sample(orders(spark, sf_dir), m, SEED, ["o_orderkey"], "bottom_k", ALGO).withColumnRenamed("o_orderkey", "key")
 
 
 # ---- immediate and naive refreshes
@@ -526,16 +526,16 @@ def q_gf_cost(spark, sf_dir):
 # ---- accuracy
 
 
-@query(f"""WITH rows AS (SELECT s AS seed, event_id + 1 AS pos FROM events, range(0, 200) t(s) WHERE event_id < 500),
+@query(f"""WITH rows AS (SELECT s AS seed, event_id + 1 AS pos FROM events, range(0, 200) t(s)),
 taken AS (SELECT * FROM rows WHERE {sql.u('acc', 'pos', seed='seed')} < 50 / pos),
 later AS (SELECT *, row_number() OVER (PARTITION BY seed ORDER BY pos) AS g FROM taken WHERE pos > 50),
 slots AS (SELECT seed, pos, pos AS slot FROM taken WHERE pos <= 50 UNION ALL SELECT seed, pos, (floor({sql.u('slot', 'g', seed='seed')} * 50) + 1)::BIGINT FROM later),
 members AS (SELECT seed, slot, max(pos) AS pos FROM slots GROUP BY ALL)
-SELECT (pos - 1) // 50 AS decile, count(*) AS hits FROM members GROUP BY 1""")
+SELECT (pos - 1) * 10 // (SELECT count(*) FROM events) AS decile, count(*) AS hits FROM members GROUP BY 1""")
 def q_inclusion_counts(spark, sf_dir):
-    rows = cost.repeat(events(spark, sf_dir).where(F.col("pos") <= 500).select("pos"), 200)
-    members = checks.members_by_seed(rows, 50, ALGO)
-    return members.groupBy(F.floor((F.col("pos") - 1) / 50).alias("decile")).agg(F.count(F.lit(1)).alias("hits"))
+    feed = events(spark, sf_dir).select("pos")
+    members = checks.members_by_seed(cost.repeat(feed, 200), 50, ALGO)
+    return members.groupBy(F.expr(f"(pos - 1) * 10 div {feed.count()}").alias("decile")).agg(F.count(F.lit(1)).alias("hits"))
 
 
 @query(f"""WITH thrown AS (SELECT DISTINCT e, (floor({sql.u('slot', 'e * 150 + i')} * 100) + 1)::BIGINT AS slot FROM range(0, 200) a(e), range(1, 151) b(i))

@@ -42,3 +42,16 @@ def test_entry(spark):
 def test_scan_reads_only_what_it_needs(spark):
     plan = QUERIES["q_doc_sample"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert "ReadSchema: struct<doc_id:bigint,lang:string,n_chars:bigint>" in plan
+
+
+@pytest.mark.parametrize("name", ["q_inclusion_counts", "q_seed_reservoir", "q_seed_bottom_k"])
+def test_whole_tables_are_sampled(spark, con, name):
+    test_same_rows(spark, con, name)
+    rows = QUERIES[name](spark, SF).collect()
+    if name == "q_inclusion_counts":
+        # 50 of all events in each of 200 runs; an expected 1,000 in each tenth of the table
+        assert sorted(r.decile for r in rows) == list(range(10)) and sum(r.hits for r in rows) == 200 * 50
+        assert all(850 < r.hits < 1150 for r in rows)
+    else:
+        n = spark.read.parquet(f"{SF}/orders.parquet").count()
+        assert len(rows) == 500 and max(r.pos for r in rows) > 0.9 * n > 1000
