@@ -441,15 +441,19 @@ def q_cost_total_over_time(spark, sf_dir):
     return rounded(found.withColumnRenamed("strategy", "method"), "online_ms", "offline_ms", "total_ms")
 
 
-SHARES = [1, 5, 10, 50, 100]  # sizes in thousandths of the rows
+SHARES = [1, 5, 10, 50, 100, 200, 500]  # sizes in thousandths of the rows
 
 
 def _size_settings(n):
-    return [(s, n * s // 1000, n // 10, n // 100) for s in SHARES]
+    return [(s, n * s // 1000, max(n // 10, n * s // 1000), n // 100) for s in SHARES]
 
 
-SIZE_SETTINGS = "SELECT s::BIGINT AS setting, n * s // 1000 AS m, n // 10 AS base, n // 100 AS period FROM total, (VALUES " + ", ".join(f"({s})" for s in SHARES) + ") v(s)"
-PERIODS = [10, 100, 1000, 10_000]
+SIZE_SETTINGS = "SELECT s::BIGINT AS setting, n * s // 1000 AS m, greatest(n // 10, n * s // 1000) AS base, n // 100 AS period FROM total, (VALUES " + ", ".join(f"({s})" for s in SHARES) + ") v(s)"
+PERIODS = [10, 100, 1000, 10_000]  # and all rows at once
+
+
+def _period_settings(n):
+    return [(p, 600, 600, p) for p in sorted({*PERIODS, n})]
 
 
 def _online_sql(settings: str, restarts: int) -> str:
@@ -478,18 +482,19 @@ def q_cost_total_by_size(spark, sf_dir):
     return rounded(found.withColumnRenamed("strategy", "method"), "online_ms", "offline_ms", "total_ms")
 
 
-PERIOD_SETTINGS = "SELECT p::BIGINT AS setting, 600::BIGINT AS m, 600::BIGINT AS base, p::BIGINT AS period FROM (VALUES " + ", ".join(f"({p})" for p in PERIODS) + ") v(p)"
+PERIOD_SETTINGS = "SELECT p::BIGINT AS setting, 600::BIGINT AS m, 600::BIGINT AS base, p::BIGINT AS period FROM (SELECT p FROM (VALUES " + ", ".join(f"({p})" for p in PERIODS) + ") v(p) UNION SELECT n FROM total)"
 
 
 @query(_online_sql(PERIOD_SETTINGS, 1))
 def q_cost_online_by_period(spark, sf_dir):
     n = line_count(spark, sf_dir)
-    return rounded(workloads.online_costs(workloads.online_counts(spark, [(p, 600, 600, p) for p in PERIODS], n, SEED, ALGO)), "ms")
+    return rounded(workloads.online_costs(workloads.online_counts(spark, _period_settings(n), n, SEED, ALGO)), "ms")
 
 
-@query(f"WITH {sql.sweep(PERIOD_SETTINGS.replace('(10), ', ''), LINE_N)}, {sql.PARTS} {sql.strategies('io', 'setting')}")
+@query(f"WITH {sql.sweep(PERIOD_SETTINGS, LINE_N)}, {sql.PARTS} {sql.strategies('io', 'setting')}")
 def q_cost_total_by_period(spark, sf_dir):
-    found = workloads.total_costs(spark, [(p, 600, 600, p) for p in PERIODS[1:]], line_count(spark, sf_dir), SEED, ALGO)
+    n = line_count(spark, sf_dir)
+    found = workloads.total_costs(spark, _period_settings(n), n, SEED, ALGO)
     return rounded(found.withColumnRenamed("strategy", "method"), "online_ms", "offline_ms", "total_ms")
 
 

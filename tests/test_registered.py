@@ -55,3 +55,16 @@ def test_whole_tables_are_sampled(spark, con, name):
     else:
         n = spark.read.parquet(f"{SF}/orders.parquet").count()
         assert len(rows) == 500 and max(r.pos for r in rows) > 0.9 * n > 1000
+
+
+@pytest.mark.parametrize("name", ["q_cost_total_by_period", "q_cost_online_by_period", "q_cost_total_by_size", "q_cost_online_by_size"])
+def test_sweeps_hold_every_point(spark, con, name):
+    n = spark.read.parquet(f"{SF}/lineitem.parquet").count()
+    want = {10, 100, 1000, 10_000, n} if name.endswith("period") else {1, 5, 10, 50, 100, 200, 500}
+    got = QUERIES[name](spark, SF).toPandas()
+    assert set(got["setting"]) == want
+    if name == "q_cost_total_by_size":
+        ms = got.pivot(index="setting", columns="method", values="total_ms")
+        # with a really large sample both logs cost about the same
+        assert ms.loc[500, "full"] / ms.loc[500, "candidate"] < 1.5
+    test_same_rows(spark, con, name)
