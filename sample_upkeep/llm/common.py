@@ -15,10 +15,13 @@ WORD = r"[^\x20\x09-\x0D]+"
 def shared_dir(spark: SparkSession) -> str:
     """The folder that every executor sees: ``spark.checkpoint.dir``.
 
-    Only where the session has none (local tests) is a temporary folder made and set.
+    Only on a local master (tests) is a temporary folder made and set where the session has none;
+    on a cluster its executors would not share it.
     """
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if found is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="upkeep-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")

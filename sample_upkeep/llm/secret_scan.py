@@ -1,15 +1,17 @@
 """Operator 9: find secrets in whole texts, by patterns and by sliding-window entropy.
 
 Three patterns give the base spans. Beside them, candidate strings (runs of 20 or more key
-characters) are read through a window of ``WIDTH`` characters, whose Shannon entropy is kept up to
-date from the counts of the characters that enter and leave; stretches of windows above the limit
-of their character class are spans too, unless the allow list explains the string.
+characters that no base span covers) are read through a window of ``WIDTH`` characters, whose
+Shannon entropy is kept up to date from the counts of the characters that leave and enter; stretches
+of windows above the limit of their character class are spans too, unless the allow list explains
+the string. So entropy spans never overlap base spans, and what is left of a run beside a base span
+is scanned on its own.
 
-Spans are counted in code points, the end exclusive. Base spans always stay; an entropy span that
-overlaps a base span is dropped, as that secret is found already.
+Spans are counted in code points, the end exclusive. Base spans always stay.
 
 Defined cases: a null text is an empty one and has no span; texts are scanned whole whatever their
-length; repeated rows are scanned one by one.
+length, in time linear in it (no pattern of the allow list can match a string in two ways); repeated
+rows are scanned one by one.
 """
 
 from __future__ import annotations
@@ -35,12 +37,13 @@ WIDTH = 20
 #: Bits a character that a window must exceed, by the class of its characters.
 LIMITS = {"hex": 2.9, "alnum": 3.6, "base64": 3.6}
 HEX_CHARS = frozenset("0123456789abcdefABCDEF")
-#: What is no secret however it looks: uuids, dates, words joined by marks, paths, sequences.
+#: What is no secret however it looks: uuids, dates, words joined by marks, paths, camel case.
+_PART = r"(?:[A-Z]?[a-z]*|[A-Z]{2,}|[0-9]{1,4})"
 ALLOWED = [
     re.compile(r"[0-9a-fA-F]{8}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{4}-[0-9a-fA-F]{12}"),
     re.compile(r"[0-9_/=+-]+"),
-    re.compile(r"(?:[A-Za-z]?[a-z]*|[A-Z]+|[0-9]{1,4})(?:[-_/=+](?:[A-Za-z]?[a-z]*|[A-Z]+|[0-9]{1,4}))*"),
-    re.compile(r"(?:[A-Z]?[a-z]+)+[0-9]{0,4}"),
+    re.compile(rf"{_PART}(?:[-_/=+]{_PART})*"),
+    re.compile(r"[A-Z]?[a-z]+(?:[A-Z][a-z]+)*[0-9]{0,4}"),
 ]
 _PARTS = [0.0] + [c * math.log2(c) for c in range(1, WIDTH + 1)]
 
@@ -55,35 +58,51 @@ def char_class(window: set[str]) -> str | None:
     return "base64" if window & set("+/=") else "alnum"
 
 
-def entropy_spans(text: str, width: int = WIDTH, allowed: list[re.Pattern] = ALLOWED) -> list[tuple[int, int]]:
+def entropy_spans(text: str, covered: list[tuple[int, int]] = (), width: int = WIDTH, allowed: list[re.Pattern] = ALLOWED) -> list[tuple[int, int]]:
+    """Stretches of windows above their limit, in the parts of candidate strings that ``covered``
+    (sorted by start) leaves."""
     found: list[tuple[int, int]] = []
+    k, last = 0, len(covered)
     for m in CANDIDATE.finditer(text):
-        run, base = m.group(), m.start()
-        if any(p.fullmatch(run) for p in allowed):
-            continue
-        counts: dict[str, int] = {}
-        total = 0.0  # the sum of c * log2(c) over the counts
-        for i, c in enumerate(run):
-            n = counts.get(c, 0)
-            counts[c] = n + 1
-            total += _PARTS[n + 1] - _PARTS[n]
-            if i >= width:
-                n = counts[old := run[i - width]]
-                total += _PARTS[n - 1] - _PARTS[n]
-                counts[old] = n - 1
-                if n == 1:
-                    del counts[old]
-            if i >= width - 1 and math.log2(width) - total / width > LIMITS["hex"]:
-                kind = char_class(set(counts))
-                if kind and math.log2(width) - total / width > LIMITS[kind]:
-                    a, b = base + i - width + 1, base + i + 1
-                    if found and found[-1][1] >= a:
-                        found[-1] = (found[-1][0], b)
-                    else:
-                        found.append((a, b))
+        at, end = m.span()
+        while k < last and covered[k][1] <= at:
+            k += 1
+        j = k
+        while at < end:  # from one covered stretch to the next
+            stop = max(at, min(end, covered[j][0])) if j < last else end
+            if stop - at >= width and not any(p.fullmatch(text, at, stop) for p in allowed):
+                _scan_run(text[at:stop], at, width, found)
+            if stop == end or j == last:
+                break
+            at = max(at, covered[j][1])
+            j += 1
     return found
 
 
+def _scan_run(run: str, base: int, width: int, found: list[tuple[int, int]]) -> None:
+    counts: dict[str, int] = {}
+    total = 0.0  # the sum of c * log2(c) over the counts, none of which exceeds ``width``
+    for i, c in enumerate(run):
+        if i >= width:
+            n = counts[old := run[i - width]]
+            total += _PARTS[n - 1] - _PARTS[n]
+            if n == 1:
+                del counts[old]
+            else:
+                counts[old] = n - 1
+        n = counts.get(c, 0)
+        counts[c] = n + 1
+        total += _PARTS[n + 1] - _PARTS[n]
+        if i >= width - 1 and math.log2(width) - total / width > LIMITS["hex"]:
+            kind = char_class(set(counts))
+            if kind and math.log2(width) - total / width > LIMITS[kind]:
+                a, b = base + i - width + 1, base + i + 1
+                if found and found[-1][1] >= a:
+                    found[-1] = (found[-1][0], b)
+                else:
+                    found.append((a, b))
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(start, end, kind) of the three patterns, by start, then kind."""
     found = []
@@ -103,7 +122,7 @@ def written(spans: list[tuple[int, int, int]]) -> str:
 def scan(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
     """The base spans, and all spans."""
     base = base_spans(text)
-    more = [(a, b, 3) for a, b in entropy_spans(text) if not any(x < b and a < y for x, y, _ in base)]
+    more = [(a, b, 3) for a, b in entropy_spans(text, [(a, b) for a, b, _ in base])]
     return base, sorted(base + more, key=lambda s: (s[0], s[2])) if more else base
 
 
