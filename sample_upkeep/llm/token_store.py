@@ -7,7 +7,8 @@ magic again. The index gives for each chunk its place, its number of ids and its
 any range of ids is read without the rest (``read_ids``).
 
 Documents are encoded once into a stage table, dealt to shards by ranges of doc_id, sorted there,
-and written under a name of the attempt, then renamed: a repeated task replaces its own file.
+and written under a name of the attempt, then renamed: a repeated task replaces its own file, and
+what failed attempts left is removed once all files are there.
 
 Defined cases: a null text is an empty one; a null doc_id sorts first and reads back as null;
 rows that share a doc_id stay next to each other in any order; an empty table gives no file.
@@ -18,13 +19,12 @@ from __future__ import annotations
 import json
 import uuid
 import zlib
-from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import fresh_dir, stage_table
@@ -54,10 +54,25 @@ def from_planes(planes: list[bytes], n: int, width: int, kind: str) -> np.ndarra
     return np.ascontiguousarray(rows).view(_TYPES[width]).reshape(n)
 
 
+#: Hadoop's names of stores to those of Arrow.
+SCHEMES = {"s3a": "s3", "s3n": "s3", "abfss": "abfs", "wasbs": "abfs", "wasb": "abfs"}
+
+
 def open_fs(uri: str):
     from pyarrow import fs
 
-    return fs.FileSystem.from_uri(uri)
+    scheme, mark, rest = uri.partition("://")
+    return fs.FileSystem.from_uri(SCHEMES.get(scheme, scheme) + mark + rest)
+
+
+def drop_attempts(spark: SparkSession, out_dir: str) -> None:
+    """Remove what failed attempts left behind."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(out_dir)
+    store = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if store.exists(where):
+        for status in store.listStatus(where):
+            if status.getPath().getName().startswith(".attempt-"):
+                store.delete(status.getPath(), False)
 
 
 class ShardWriter:
@@ -202,6 +217,7 @@ def write_shards(tokens: DataFrame, out_dir: str, width: int, kind: str = "byte"
 
     dealt = tokens.select("doc_id", "ids", F.crc32("ids").alias("tie")).repartitionByRange(n, "doc_id", "tie").sortWithinPartitions("doc_id", "tie").select("doc_id", "ids")
     manifest = stage_table(dealt.mapInArrow(run, "shard bigint, path string, n_docs bigint, n_tokens bigint, n_bytes bigint"), "manifest")
+    drop_attempts(tokens.sparkSession, out_dir)
     before = Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # one row for each file
     return manifest.withColumn("start", F.sum("n_tokens").over(before) - F.col("n_tokens"))
 
@@ -230,7 +246,7 @@ def token_files(docs: DataFrame, tokenizer: str, end: int = 0, out_dir: str | No
     return write_shards(tokens, out_dir, encoder(tokenizer).width, kind)
 
 
-def ids_of(path: str, start: int, stop: int) -> array:
+def ids_of(path: str, start: int, stop: int) -> np.ndarray:
     """Random access for a trainer: ids ``start`` to ``stop`` of one shard file."""
     where, name = open_fs(path)
     with where.open_input_file(name) as source:
