@@ -23,9 +23,14 @@ def uniform(seed: int | Column, tag: str, *keys: Column | str, algo: str = "xxha
     raise ValueError(f"unknown draw algorithm {algo!r}")
 
 
-def accepts(pos: Column, size: Column, seed, algo: str = "xxhash64") -> Column:
-    """The reservoir test: row number ``pos`` becomes a candidate with probability size / pos."""
-    return uniform(seed, "acc", pos, algo=algo) < size / pos
+def accepts(pos: Column, size: Column, seed, algo: str = "xxhash64", generation: int = 0) -> Column:
+    """The reservoir test: row number ``pos`` becomes a candidate with probability size / pos.
+
+    Deletions give positions out a second time, so after each of them a new ``generation`` of
+    draws begins: the draw that decided over one row never decides over another.
+    """
+    keys = (F.lit(generation), pos) if generation else (pos,)
+    return uniform(seed, "acc", *keys, algo=algo) < size / pos
 
 
 def accepts_biased(pos: Column, rate: float, seed, algo: str = "xxhash64") -> Column:

@@ -42,17 +42,17 @@ def after_deletes(sample: DataFrame, deletes: DataFrame, key: str) -> DataFrame:
     return indexed(left.withColumnRenamed("slot", "_old"), "_old", "slot").drop("_old")
 
 
-def apply_deletes_then_refresh(sample: DataFrame, feed: DataFrame, deletes: DataFrame, key: str, base_rows: int, n_deleted: int, seed: int, payload: list[str], plan: str = "nomem", algo: str = "xxhash64") -> DataFrame:
+def apply_deletes_then_refresh(sample: DataFrame, feed: DataFrame, deletes: DataFrame, key: str, base_rows: int, n_deleted: int, seed: int, payload: list[str], plan: str = "nomem", algo: str = "xxhash64", generation: int = 1) -> DataFrame:
     """Deletions first, then the full log with the smaller sample. The insertions continue the
-    numbering of the rows that are left: ``base_rows - n_deleted``. The sample does not grow back.
+    numbering of the rows that are left, ``base_rows - n_deleted``, with the draws of a new
+    ``generation``: their positions have been given out before. The sample does not grow back (U4).
 
-    ``feed``: the insertions after the base, with ``pos`` from the whole numbering.
+    ``feed``: the insertions after the base, with ``pos`` from the whole numbering. ``deletes``:
+    distinct keys of rows that exist; ``n_deleted`` is their number.
     """
     kept = after_deletes(sample, deletes, key)
     size = kept.count()
     if size == 0:
         return kept.select("slot", "pos", "epoch", *payload)
     moved = feed.withColumn("pos", F.col("pos") - F.lit(n_deleted))
-    base = feed.sparkSession.range(1, base_rows - n_deleted + 1).withColumnRenamed("id", "pos")
-    whole = base.select("pos", *[F.lit(None).cast(feed.schema[c].dataType).alias(c) for c in payload]).unionByName(moved.select("pos", *payload))
-    return refresh_full_log(kept.select("slot", "pos", "epoch", *payload), whole, size, base_rows - n_deleted, seed, payload, plan, algo)
+    return refresh_full_log(kept.select("slot", "pos", "epoch", *payload), moved, size, base_rows - n_deleted, seed, payload, plan, algo, generation=generation)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,12 +38,12 @@ def candidate_log(feed: DataFrame, size: int, base_rows: int, seed: int, period:
     return log.join(firsts, "epoch").withColumn("idx", F.col("g") - F.col("_g0")).drop("_g0")
 
 
-def candidate_batch(batch: DataFrame, size: int, g0: int, seed: int, algo: str = "xxhash64") -> DataFrame:
+def candidate_batch(batch: DataFrame, size: int, g0: int, seed: int, algo: str = "xxhash64", generation: int = 0) -> DataFrame:
     """LG2 for one batch, ``g0`` candidates being known before: pos, idx, g, slot and the payload."""
     from ..functions.blocks import indexed
     from ..functions.draws import accepts, slot_of
 
-    taken = indexed(batch.where(accepts(F.col("pos"), F.lit(size), seed, algo)), "pos", "idx")
+    taken = indexed(batch.where(accepts(F.col("pos"), F.lit(size), seed, algo, generation)), "pos", "idx")
     taken = taken.withColumn("g", F.col("idx") + F.lit(g0))
     return taken.withColumn("slot", slot_of(F.col("g"), F.lit(size), seed, algo))
 
@@ -93,6 +94,39 @@ def skip_kernel(t: int, size: int, rng: np.random.Generator) -> int:
         s += 1
 
 
+def skip_by_inversion(t: int, size: int, rng: np.random.Generator) -> int:
+    """D5, inversion form: the least s at which the chance of more than s misses falls to the draw,
+    by bisection over log-gamma. Digits are lost for very large t, where thinning is used."""
+    if t + 1 <= size:
+        return 0
+    goal = math.log(max(rng.random(), 1e-300))
+
+    def missed(s: int) -> float:  # log of the chance that s + 1 rows in a row are passed over
+        return math.lgamma(t + 2 + s - size) - math.lgamma(t + 1 - size) + math.lgamma(t + 1) - math.lgamma(t + 2 + s)
+
+    if missed(0) <= goal:
+        return 0
+    low, high = 0, 1
+    while missed(high) > goal:
+        low, high = high, 2 * high
+    while high - low > 1:
+        mid = (low + high) // 2
+        low, high = (mid, high) if missed(mid) > goal else (low, mid)
+    return high
+
+
+def skip_by_thinning(t: int, size: int, rng: np.random.Generator) -> int:
+    """D5, thinning form: jumps at the rate of the first row, each landing kept by the ratio of the
+    rates; a constant number of draws whatever t."""
+    if t + 1 <= size:
+        return 0
+    at, rate = t, size / (t + 1)
+    while True:
+        at += int(rng.geometric(rate))
+        if rng.random() * at < t + 1:
+            return at - t - 1
+
+
 def candidate_positions(spark, first: int, last: int, size: int, seed: int, block: int = 1 << 22) -> DataFrame:
     """LG2b: candidate positions drawn by skips, independently for blocks of positions.
 

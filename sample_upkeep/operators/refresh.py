@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.blocks import BLOCK
+from ..functions.blocks import BLOCK, indexed
+from ..functions.draws import slot_of
 from ..plans.precompute import local, pick_slots, plan_array, survivors, walk_nomem, walk_stack
-from .logging_phase import candidate_log, full_log
+from .logging_phase import candidate_batch, candidate_log, candidate_positions, full_log
 from .seeding import candidates, last_in_slot, seed_reservoir
 
 
@@ -54,7 +55,7 @@ def as_of(occupied: DataFrame, pos: int) -> DataFrame:
     return occupied.where((F.col("valid_from") <= pos) & (F.col("valid_to").isNull() | (F.col("valid_to") >= pos)))
 
 
-def planned_writes(log: DataFrame, size: int | Column, seed: int, plan: str = "nomem", algo: str = "xxhash64", block: int = BLOCK, by: tuple[str, ...] = ("epoch",), payload: list[str] | None = None) -> DataFrame:
+def planned_writes(log: DataFrame, size: int | Column, seed: int | Column, plan: str = "nomem", algo: str = "xxhash64", block: int = BLOCK, by: tuple[str, ...] = ("epoch",), payload: list[str] | None = None) -> DataFrame:
     """The writes of a planned refresh of each epoch of a candidate log: slot, idx, then the log's
     columns. Numbers are planned first; the log is read for survivors alone."""
     counts = local(log.groupBy(*by).agg(F.count(F.lit(1)).alias("n_cand"), F.min("g").alias("_g1")))
@@ -73,16 +74,32 @@ def refresh(sample: DataFrame, log: DataFrame, size: int, seed: int, payload: li
     return overlay(sample, planned_writes(log, size, seed, plan, algo, payload=payload), payload)
 
 
-def replayed_log(positions: DataFrame, size: int, base_rows: int, seed: int, algo: str = "xxhash64") -> DataFrame:
-    """P5: the candidate log of a full log as numbers alone, by drawing the acceptances again."""
-    return candidate_log(positions.select("pos"), size, base_rows, seed, algo=algo)
+def replayed_log(positions: DataFrame, size: int, seed: int, algo: str = "xxhash64", g0: int = 0, generation: int = 0) -> DataFrame:
+    """P5: the candidate log of a full log as numbers alone, by drawing the acceptances of its own
+    positions again; ``g0`` candidates came before."""
+    return candidate_batch(positions.select("pos"), size, g0, seed, algo, generation).withColumn("epoch", F.lit(1))
 
 
-def refresh_full_log(sample: DataFrame, feed: DataFrame, size: int, base_rows: int, seed: int, payload: list[str], plan: str = "nomem", algo: str = "xxhash64") -> DataFrame:
-    """P5: refresh from a full log: count candidates, plan, find the survivors' positions, and
-    fetch only those rows."""
-    # numbers alone, kept while the plan is made and joined: the acceptances are drawn once
-    writes = planned_writes(replayed_log(feed, size, base_rows, seed, algo).persist(), size, seed, plan, algo)
+def skipped_log(spark: SparkSession, first: int, last: int, size: int, seed: int, algo: str = "xxhash64", g0: int = 0, block: int = 1 << 22) -> DataFrame:
+    """P5 by skips: the candidates of positions ``first`` to ``last`` without a test of each row. The
+    draws are keyed by block, so a second pass finds the same positions."""
+    log = indexed(candidate_positions(spark, first, last, size, seed, block), "pos", "idx").withColumn("g", F.col("idx") + F.lit(g0))
+    return log.withColumn("slot", slot_of(F.col("g"), F.lit(size), seed, algo)).withColumn("epoch", F.lit(1))
+
+
+def refresh_full_log(
+    sample: DataFrame, feed: DataFrame, size: int, base_rows: int, seed: int, payload: list[str], plan: str = "nomem", algo: str = "xxhash64",
+    g0: int = 0, generation: int = 0, skips_to: int | None = None,
+) -> DataFrame:
+    """P5: refresh from the full log after ``base_rows``: count its candidates, plan, find the
+    survivors' positions (the acceptances are drawn again), and fetch only those rows. With
+    ``skips_to``, the last position, candidates are found by skips."""
+    log = feed.where(F.col("pos") > base_rows)
+    if skips_to is None:
+        replayed = replayed_log(log, size, seed, algo, g0, generation)
+    else:
+        replayed = skipped_log(feed.sparkSession, base_rows + 1, skips_to, size, seed, algo, g0)
+    writes = planned_writes(replayed, size, seed, plan, algo)
     rows = full_log(feed, base_rows).select("pos", *payload).join(writes.select("epoch", "slot", "pos"), "pos")
     return overlay(sample, rows, payload)
 
@@ -92,7 +109,7 @@ def history(feed: DataFrame, size: int, base_rows: int, period: int, seed: int,
     epoch (0: from the base) and payload."""
     payload = payload or []
     base = seed_reservoir(feed.where(F.col("pos") <= base_rows), size, seed, payload, algo).withColumn("epoch", F.lit(0))
-    log = candidate_log(feed, size, base_rows, seed, period, algo).persist()
+    log = candidate_log(feed, size, base_rows, seed, period, algo)
     writes = planned_writes(log, size, seed, plan, algo, payload=payload)
     every = base.select("slot", "pos", "epoch", *payload).unionByName(writes.select("slot", "pos", "epoch", *payload))
     return every.groupBy("slot").agg(F.max_by("pos", "epoch").alias("pos"), F.max("epoch").alias("epoch"), *[F.max_by(c, "epoch").alias(c) for c in payload])

@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.blocks import indexed
 from ..functions.draws import slot_of, uniform
+from ..operators.refresh import planned_writes
 
 
 def members_by_seed(positions: DataFrame, size: int, algo: str = "xxhash64") -> DataFrame:
@@ -19,11 +20,39 @@ def members_by_seed(positions: DataFrame, size: int, algo: str = "xxhash64") ->
 
 
 def inclusion_test(members: DataFrame, runs: int, size: int, n: int) -> DataFrame:
-    """Chi-square of the inclusion counts of n positions against size / n."""
+    """Chi-square of the inclusion counts of n positions against size / n, from whole-number
+    sums; positions that are in no sample count too."""
     hits = members.groupBy("pos").agg(F.count(F.lit(1)).alias("hits"))
     expected, spare = runs * size / n, 1 - size / n
-    seen = hits.agg(F.sum((F.col("hits") - expected) ** 2 / F.lit(expected * spare)).alias("chi"), F.count(F.lit(1)).alias("k"))
-    return seen.select((F.col("chi") + (n - F.col("k")) * F.lit(expected / spare)).alias("chi_square"), F.lit(n - 1).alias("degrees"))
+    seen = hits.agg(F.sum("hits").alias("s"), F.sum(F.col("hits") * F.col("hits")).alias("q"))
+    chi = (F.col("q") - F.lit(2 * expected) * F.col("s") + F.lit(n * expected * expected)) / F.lit(expected * spare)
+    return seen.select(chi.alias("chi_square"), F.lit(n - 1).cast("long").alias("degrees"))
+
+
+def pair_counts(members: DataFrame) -> DataFrame:
+    """M11, pairwise: (hits, pairs), how many pairs of positions are together in so many samples. A
+    sample's own pairs are made, so it is for small samples."""
+    a, b = members.select("seed", F.col("pos").alias("a")), members.select("seed", F.col("pos").alias("b"))
+    pairs = a.join(b, "seed").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("hits"))
+    return pairs.groupBy("hits").agg(F.count(F.lit(1)).alias("pairs"))
+
+
+def members_after_deletes(positions: DataFrame, size: int, base_rows: int, gone: Column, algo: str = "xxhash64") -> DataFrame:
+    """(seed, pos) of each seed's sample after its base's rows ``gone`` were deleted and the rows
+    after the base were taken in by a refresh. The seeds are a dimension of one plan."""
+    base = positions.where(F.col("pos") <= base_rows)
+    kept = members_by_seed(base, size, algo).where(~gone)
+    sizes = kept.groupBy("seed").agg(F.count(F.lit(1)).alias("m"))
+    left = base.select("pos").distinct().where(~gone).count()
+    later = positions.where(F.col("pos") > base_rows).join(F.broadcast(sizes), "seed")
+    place = F.col("pos") - F.lit(base_rows - left)
+    log = later.where(uniform(F.col("seed"), "acc", F.lit(1), place, algo=algo) < F.col("m") / place).withColumn("epoch", F.lit(1))
+    by = ("seed", "m", "epoch")
+    log = indexed(log, "pos", "g", by).withColumn("idx", F.col("g")).withColumn("slot", F.lit(0).cast("long"))
+    writes = planned_writes(log, F.col("m"), F.col("seed"), "stack", algo, by=by, payload=[])
+    held = indexed(kept.select("seed", F.col("pos").alias("_p")), "_p", "slot", ("seed",))
+    out = held.join(writes.select("seed", "slot", "pos"), ["seed", "slot"], "left")
+    return out.select("seed", F.coalesce("pos", "_p").alias("pos"))
 
 
 def invariants(sample: DataFrame) -> DataFrame:

@@ -7,7 +7,6 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.blocks import spread
 from .precompute import expected_final
 
 ELEMENTS = 128
@@ -47,19 +46,20 @@ def survival_probability(size: Column, n_cand: Column, idx: Column) -> Column:
     return F.pow(1 - 1 / size.cast("double"), n_cand - idx)
 
 
-def epoch_traffic(log: DataFrame, writes: DataFrame, inserted: DataFrame, by: tuple[str, ...], elements: int = ELEMENTS) -> DataFrame:
+def epoch_traffic(thrown: DataFrame, inserted: DataFrame, by: tuple[str, ...], elements: int = ELEMENTS) -> DataFrame:
     """What each epoch moves: inserts n, candidates c, survivors, and distinct blocks touched.
 
-    ``log``: by, idx, pos; ``writes``: by, idx, pos, slot; ``inserted``: by, n, first_pos.
+    ``thrown``: by, slot, c (candidates thrown at it), idx and pos of the last; ``inserted``: by, n,
+    first_pos.
     """
-    cands = log.groupBy(*by).agg(F.count(F.lit(1)).alias("c"))
-    touched = writes.join(inserted.select(*by, "first_pos"), list(by)).groupBy(*by).agg(
+    touched = thrown.join(inserted.select(*by, "first_pos"), list(by)).groupBy(*by).agg(
+        F.sum("c").alias("c"),
         F.count(F.lit(1)).alias("survivors"),
         F.countDistinct(F.floor((F.col("idx") - 1) / elements)).alias("cand_blocks"),
         F.countDistinct(F.floor((F.col("pos") - F.col("first_pos")) / elements)).alias("full_blocks"),
         F.countDistinct(F.floor((F.col("slot") - 1) / elements)).alias("slot_blocks"),
     )
-    joined = inserted.join(cands, list(by), "left").join(touched, list(by), "left")
+    joined = inserted.join(touched, list(by), "left")
     zero = [F.coalesce(F.col(c), F.lit(0)).cast("long").alias(c) for c in ("c", "survivors", "cand_blocks", "full_blocks", "slot_blocks")]
     return joined.select(*by, F.col("n").cast("long").alias("n"), *zero)
 
@@ -145,4 +145,4 @@ def cpu_model(counts: DataFrame, size: int) -> DataFrame:
 
 def repeat(df: DataFrame, seeds: int) -> DataFrame:
     """Each row once for each of ``seeds`` runs, as column ``seed``."""
-    return spread(df, F.lit(seeds), "seed")
+    return df.withColumn("seed", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(seeds - 1).cast("long"))))

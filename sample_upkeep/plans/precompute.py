@@ -32,7 +32,7 @@ def _size(size: int | Column) -> Column:
     return size if isinstance(size, Column) else F.lit(size)
 
 
-def plan_array(counts: DataFrame, size: int | Column, seed: int, g0: int | Column = 0, sort: bool = True, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+def plan_array(counts: DataFrame, size: int | Column, seed: int | Column, g0: int | Column = 0, sort: bool = True, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
     """Throw the candidates' numbers at slots and keep the last of each: (epoch, slot, idx).
 
     ``g0``: candidates before the epoch. Sorted, the r-th smallest survivor takes the r-th
@@ -40,7 +40,7 @@ def plan_array(counts: DataFrame, size: int | Column, seed: int, g0: int | Colum
     """
     m, before = _size(size), g0 if isinstance(g0, Column) else F.lit(g0)
     kept = [c for c in counts.columns if c not in (*by, "n_cand")]
-    thrown = spread(counts, F.col("n_cand") + 1, "idx", first=1, block=block).withColumn("slot", slot_of(F.col("idx") + before, m, seed, algo))
+    thrown = spread(counts, F.col("n_cand") + 1, "idx", first=1, block=block, by=by).withColumn("slot", slot_of(F.col("idx") + before, m, seed, algo))
     last = thrown.groupBy(*by, *kept, "slot").agg(F.max("idx").alias("idx"))
     if not sort:
         return last.select(*by, "slot", "idx")
@@ -49,11 +49,11 @@ def plan_array(counts: DataFrame, size: int | Column, seed: int, g0: int | Colum
     return by_slot.join(by_idx, [*by, "rank"]).select(*by, "slot", "idx")
 
 
-def _chain(counts: DataFrame, size: int | Column, seed: int, algo: str, by: tuple[str, ...], block: int, limit: Column | None = None) -> DataFrame:
+def _chain(counts: DataFrame, size: int | Column, seed: int | Column, algo: str, by: tuple[str, ...], block: int, limit: Column | None = None) -> DataFrame:
     """k = 0, 1, ... of each epoch with ``step``: how far survivor k lies behind survivor k - 1."""
     m = _size(size)
     upto = F.least(m, F.col("n_cand")) if limit is None else F.least(m, F.col("n_cand"), limit)
-    ks = spread(counts, upto, "k", block=block)
+    ks = spread(counts, upto, "k", block=block, by=by)
     return ks.withColumn("step", F.when(F.col("k") > 0, gap(F.col("k"), m, seed, F.col("epoch"), algo) + 1).otherwise(F.lit(0)).cast("long"))
 
 
@@ -65,7 +65,7 @@ def survivors(chain: DataFrame, by: tuple[str, ...] = KEYS) -> tuple[DataFrame,
     return alive.join(final, list(by)).select(*by, (F.col("n_final") - F.col("k")).alias("rank"), "idx", "n_final"), final
 
 
-def walk_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+def walk_stack(counts: DataFrame, size: int | Column, seed: int | Column, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
     """Walk back from the newest candidate by geometric gaps: (epoch, k, idx), below 1 too.
 
     The walk is a running sum of independent steps, taken block by block.
@@ -74,12 +74,12 @@ def walk_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xx
     return walked.withColumn("idx", F.col("n_cand") - F.col("behind"))
 
 
-def plan_stack(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+def plan_stack(counts: DataFrame, size: int | Column, seed: int | Column, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
     """The survivors of the walk: (epoch, rank, idx, n_final)."""
     return survivors(walk_stack(counts, size, seed, algo, by, block), by)[0]
 
 
-def walk_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
+def walk_nomem(counts: DataFrame, size: int | Column, seed: int | Column, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
     """Total the steps, then draw the same steps again and walk forward from the oldest.
 
     The first pass leaves one number for each block of steps; the second draws again what the
@@ -105,16 +105,16 @@ def walk_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xx
     return walked.withColumn("idx", F.col("n_cand") - F.col("total") + F.col("ahead") - F.col("step"))
 
 
-def plan_nomem(counts: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
+def plan_nomem(counts: DataFrame, size: int | Column, seed: int | Column, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK, early_stop: bool = False) -> DataFrame:
     """The survivors of the replayed walk: (epoch, rank, idx, n_final)."""
     return survivors(walk_nomem(counts, size, seed, algo, by, block, early_stop), by)[0]
 
 
-def pick_slots(quota: DataFrame, size: int | Column, seed: int, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
+def pick_slots(quota: DataFrame, size: int | Column, seed: int | Column, algo: str = "xxhash64", by: tuple[str, ...] = KEYS, block: int = BLOCK) -> DataFrame:
     """For each epoch the ``quota`` slots of the smallest draws: (epoch, rank, slot), ranked
     by slot. Uniform over all sets of that many slots."""
-    slots = spread(quota, _size(size) + 1, "slot", first=1, block=block)
-    drawn = slots.withColumn("u", uniform(seed, "pick", "epoch", "slot", algo=algo)).drop("quota")
+    slots = spread(quota, _size(size) + 1, "slot", first=1, block=block, by=by)
+    drawn = slots.withColumn("u", uniform(seed, "pick", "epoch", "slot", algo=algo)).drop("quota", "_block")
     kept = smallest(drawn, quota.select(*by, "quota"), "u", "slot", by)
     return indexed(kept.select(*by, "slot"), "slot", "rank", by, block)
 

@@ -10,9 +10,8 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.blocks import BLOCK, indexed, spread
-from ..functions.draws import uniform
-from ..operators.refresh import planned_writes
-from .cost import DISK, Device, blocks_of, epoch_traffic, io_counts, strategy_costs
+from ..functions.draws import slot_of, uniform
+from .cost import DISK, STRATEGIES, Device, blocks_of, epoch_traffic, io_counts, strategy_costs
 
 BY = ("setting", "m", "epoch")
 
@@ -28,21 +27,44 @@ def inserted_epochs(settings: DataFrame, n: int) -> DataFrame:
     return epochs.select("setting", "m", F.col("epoch").cast("int").alias("epoch"), (F.least(first + F.col("period") - 1, F.lit(n)) - first + 1).alias("n"), first.alias("first_pos"))
 
 
-def sweep_log(settings: DataFrame, n: int, seed: int, algo: str, block: int = BLOCK) -> DataFrame:
-    """(setting, m, epoch, idx, g, pos): the candidates of every setting."""
-    rows = spread(settings.withColumn("_first", F.col("base")), F.lit(n) - F.col("base"), "_i", block=block)
-    rows = rows.withColumn("pos", F.col("base") + 1 + F.col("_i"))
-    taken = rows.where(uniform(seed, "acc", "pos", algo=algo) < F.col("m") / F.col("pos"))
-    log = taken.select("setting", "m", (F.floor((F.col("pos") - 1 - F.col("base")) / F.col("period")) + 1).cast("int").alias("epoch"), "pos")
-    return indexed(log, "pos", "idx", BY, block).withColumn("g", F.col("idx"))
+def sweep_positions(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str, by_setting: bool = False) -> DataFrame:
+    """(setting, m, epoch, pos): the accepted positions of every setting.
 
+    One draw for each position serves all settings (LG7); rows that the largest size passes over
+    go before the settings are looked at. ``by_setting``: the setting is the seed, so each has draws
+    of its own (M10).
+    """
+    pos = spark.range(min(s[2] for s in settings) + 1, n + 1).withColumnRenamed("id", "pos")
+    each = F.array(*[F.struct(*[F.lit(v).cast("long").alias(k) for k, v in zip(("setting", "m", "base", "period"), s, strict=True)]) for s in settings])
+    if by_setting:
+        drawn = pos.select("pos", F.explode(each).alias("s"))
+        taken = drawn.where((F.col("pos") > F.col("s.base")) & (uniform(F.col("s.setting"), "acc", "pos", algo=algo) < F.col("s.m") / F.col("pos")))
+    else:
+        drawn = pos.withColumn("u", uniform(seed, "acc", "pos", algo=algo)).where(F.col("u") < F.lit(max(s[1] for s in settings)) / F.col("pos"))
+        taken = drawn.withColumn("s", F.explode(each)).where((F.col("pos") > F.col("s.base")) & (F.col("u") < F.col("s.m") / F.col("pos")))
+    epoch = (F.floor((F.col("pos") - 1 - F.col("s.base")) / F.col("s.period")) + 1).cast("int")
+    return taken.select("s.setting", "s.m", epoch.alias("epoch"), "pos")
 
-def traffic(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str = "xxhash64", plan: str = "stack", block: int = BLOCK) -> DataFrame:
-    """What each epoch of each setting moves."""
-    frame = settings_frame(spark, settings)
-    log = sweep_log(frame, n, seed, algo, block).persist()
-    writes = planned_writes(log, F.col("m"), seed, plan, algo, block, BY, payload=[])
-    return epoch_traffic(log, writes, inserted_epochs(frame, n), BY)
+
+def sweep_log(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str, block: int = BLOCK, by_setting: bool = False) -> DataFrame:
+    """(setting, m, epoch, idx, g, pos): the candidate log of every setting."""
+    log = indexed(sweep_positions(spark, settings, n, seed, algo, by_setting), "pos", "g", ("setting", "m"), block)
+    firsts = log.groupBy(*BY).agg((F.min("g") - 1).alias("_g0"))
+    return log.join(firsts, list(BY)).withColumn("idx", F.col("g") - F.col("_g0")).drop("_g0")
+
+
+def traffic(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str = "xxhash64", block: int = BLOCK, by_setting: bool = False) -> DataFrame:
+    """What each epoch of each setting moves.
+
+    All plans touch the same blocks in law (the survivors of the array plan have the law of the
+    others'), and the array plan follows from the log alone: the last candidate thrown at each
+    slot. So the work is the number of candidates, however many epochs or slots there are.
+    """
+    log = sweep_log(spark, settings, n, seed, algo, block, by_setting)
+    key = F.col("setting") if by_setting else seed
+    thrown = log.withColumn("slot", slot_of(F.col("g"), F.col("m"), key, algo)).groupBy(*BY, "slot")
+    thrown = thrown.agg(F.count(F.lit(1)).alias("c"), F.max("idx").alias("idx"), F.max("pos").alias("pos"))
+    return epoch_traffic(thrown, inserted_epochs(settings_frame(spark, settings), n), BY)
 
 
 def total_costs(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str = "xxhash64", device: Device = DISK, by: tuple[str, ...] = ("setting",), block: int = BLOCK) -> DataFrame:
@@ -61,12 +83,8 @@ def total_over_time(spark: SparkSession, size: int, base_rows: int, period: int,
 
 def online_counts(spark: SparkSession, settings: list[tuple[int, int, int, int]], n: int, seed: int, algo: str = "xxhash64") -> DataFrame:
     """Candidates of each epoch, no refresh: (setting, m, epoch, n, c)."""
-    frame = settings_frame(spark, settings)
-    rows = spread(frame, F.lit(n) - F.col("base"), "_i").withColumn("pos", F.col("base") + 1 + F.col("_i"))
-    taken = rows.where(uniform(seed, "acc", "pos", algo=algo) < F.col("m") / F.col("pos"))
-    epoch = (F.floor((F.col("pos") - 1 - F.col("base")) / F.col("period")) + 1).cast("int")
-    counts = taken.groupBy("setting", "m", epoch.alias("epoch")).agg(F.count(F.lit(1)).alias("c"))
-    return inserted_epochs(frame, n).join(counts, list(BY), "left").withColumn("c", F.coalesce("c", F.lit(0)))
+    counts = sweep_positions(spark, settings, n, seed, algo).groupBy(*BY).agg(F.count(F.lit(1)).alias("c"))
+    return inserted_epochs(settings_frame(spark, settings), n).join(counts, list(BY), "left").withColumn("c", F.coalesce("c", F.lit(0)))
 
 
 def online_costs(counts: DataFrame, by: tuple[str, ...] = ("setting",), restarts: bool = True, device: Device = DISK) -> DataFrame:
@@ -94,3 +112,52 @@ def online_over_time(spark: SparkSession, size: int, base_rows: int, n: int, see
     upto = Window.orderBy("checkpoint").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # one row for each checkpoint
     summed = every.select("checkpoint", F.sum(F.coalesce("c", F.lit(0))).over(upto).alias("c"), F.col("checkpoint").alias("n"))
     return online_costs(summed, ("checkpoint",), restarts=False, device=device)
+
+
+def run_statistics(spark: SparkSession, setting: tuple[int, int, int], n: int, runs: int = 100, algo: str = "xxhash64") -> DataFrame:
+    """Mean and deviation of each strategy's total cost over ``runs`` seeds, for (size, base,
+    period). Microseconds are added up as whole numbers, so the order of the sums does not matter."""
+    counts = io_counts(traffic(spark, [(s, *setting) for s in range(runs)], n, 0, algo, by_setting=True), BY)
+    per_run = run_microseconds(counts)
+    sums = per_run.groupBy("strategy").agg(F.count(F.lit(1)).alias("runs"), F.sum("us").alias("s"), F.sum(F.col("us").cast("decimal(38,0)") * F.col("us")).cast("double").alias("q"))
+    mean = F.col("s") / F.col("runs")
+    return sums.select("strategy", "runs", (mean / 1000).alias("mean_ms"), (F.sqrt((F.col("q") - F.col("runs") * mean * mean) / (F.col("runs") - 1)) / 1000).alias("sd_ms"))
+
+
+def run_microseconds(counts: DataFrame, device: Device = DISK) -> DataFrame:
+    """(setting, strategy, us): the total cost of each strategy and setting in whole microseconds."""
+    seq, read, write = (F.lit(round(1000 * x)).cast("long") for x in (device.seq, device.rand_read, device.rand_write))
+    us = (F.col("seq_read") + F.col("seq_write")) * seq + F.col("rand_read") * read + F.col("rand_write") * write
+    parts = [F.struct(F.lit(s).alias("strategy"), F.lit(m).alias("method")) for s, ms in STRATEGIES.items() for m in ms]
+    named = counts.withColumn("_part", F.explode(F.filter(F.array(*parts), lambda p: p["method"] == F.col("method"))))
+    return named.groupBy("setting", F.col("_part.strategy").alias("strategy")).agg(F.sum(us).alias("us"))
+
+
+def observed_survivors(spark: SparkSession, candidates: DataFrame, size: int, grid: list[int], seed: int, algo: str = "xxhash64") -> DataFrame:
+    """How many slots the first c candidates of a table (``pos``: their numbers) displace, for
+    each c of ``grid``: each slot's first candidate, compared with the few grid points."""
+    first = candidates.select("pos", slot_of(F.col("pos"), F.lit(size), seed, algo).alias("slot")).groupBy("slot").agg(F.min("pos").alias("first"))
+    points = F.explode(F.filter(F.array(*[F.lit(c).cast("long") for c in grid]), lambda c: c >= F.col("first"))).alias("n_cand")
+    counts = first.select(points).groupBy("n_cand").agg(F.count(F.lit(1)).alias("survivors"))
+    every = spark.createDataFrame([(c,) for c in grid], "n_cand long")
+    return every.join(counts, "n_cand", "left").select("n_cand", F.coalesce("survivors", F.lit(0)).alias("survivors"))
+
+
+def time_refresh(spark: SparkSession, size: int, grid: list[int], seed: int) -> list[tuple[int, str, float]]:
+    """W8, an action: seconds that each plan takes for each number of candidates."""
+    import time
+
+    from . import precompute
+
+    out = []
+    for c in grid:
+        counts = precompute.one_epoch(spark, c)
+        plans = {
+            "array": lambda counts=counts: precompute.plan_array(counts, size, seed), "stack": lambda counts=counts: precompute.plan_stack(counts, size, seed),
+            "nomem": lambda counts=counts: precompute.plan_nomem(counts, size, seed),
+        }
+        for name, plan in plans.items():
+            began = time.perf_counter()
+            plan().agg(F.sum("idx")).collect()
+            out.append((c, name, time.perf_counter() - began))
+    return out
