@@ -50,6 +50,17 @@ def seed_sample(base: DataFrame, size: int, seed: int, payload: list[str], how:
     return makers[how](base, size, seed, payload, algo)
 
 
+def strata_samples(feed: DataFrame, stratum: str, key: str, size: int, seed: int, payload: list[str], algo: str = "xxhash64", block: int = 1 << 17) -> DataFrame:
+    """A sample of ``size`` rows of each stratum: stratum, slot and payload. Rows are numbered by
+    ``key`` within their stratum, by blocks, so a stratum may hold any share of the rows."""
+    own = indexed(feed, key, "pos", (stratum,), block)
+    taken = own.where(accepts(F.col("pos"), F.lit(size), seed, algo))
+    filling = taken.where(F.col("pos") <= size).withColumns({"g": F.lit(0).cast("long"), "slot": F.col("pos").cast("long")})
+    later = indexed(taken.where(F.col("pos") > size), "pos", "g", (stratum,), block)
+    cands = filling.unionByName(later.withColumn("slot", slot_of(F.col("g"), F.lit(size), seed, algo)))
+    return cands.groupBy(stratum, "slot").agg(*[F.max_by(c, "pos").alias(c) for c in payload])
+
+
 def subsample(sample: DataFrame, m: int, seed: int, algo: str = "xxhash64") -> DataFrame:
     """``m`` rows of a sample, uniformly: by draws, as slots are correlated with age."""
     drawn = sample.withColumn("_u", uniform(seed, "sub", "slot", algo=algo)).withColumn("_all", F.lit(1))

@@ -17,6 +17,8 @@ FEEDS = {
     "lineitem": "SELECT row_number() OVER (ORDER BY l_orderkey, l_partkey, l_suppkey, l_linenumber, l_quantity, l_extendedprice, l_discount, l_tax, l_returnflag, l_linestatus, l_shipdate) AS pos, * FROM lineitem",
     "documents": "SELECT doc_id + 1 AS pos, doc_id, lang, n_chars FROM documents",
     "embeddings": "SELECT vec_id + 1 AS pos, * FROM embeddings",
+    "pages": "SELECT page_id + 1 AS pos, page_id, url FROM pages",
+    "conversations": "SELECT row_number() OVER (ORDER BY conv_id, turn, role, text) AS pos, * FROM conversations",
     "view": "SELECT o_orderkey + 1 AS pos, o_orderkey, c_mktsegment FROM orders JOIN customer ON o_custkey = c_custkey",
 }
 
@@ -40,23 +42,23 @@ timed AS (SELECT *, {epoch}::INT AS epoch FROM cands WHERE pos > {base}),
 log AS (SELECT *, (g - min(g) OVER (PARTITION BY epoch) + 1)::BIGINT AS idx FROM timed)"""
 
 
-def chain(counts: str, m: str, by: str = "epoch", extra: str = "") -> str:
+def chain(counts: str, m: str, by: str = "epoch", extra: str = "", seed: str = str(SEED)) -> str:
     """CTEs final (by, rank, idx, n_final): the survivors of each epoch by geometric gaps."""
     return f"""
 counts AS ({counts}),
 ks AS (SELECT {by}, n_cand{extra}, unnest(range(0, least({m}, n_cand)))::BIGINT AS k FROM counts),
-steps AS (SELECT *, CASE WHEN k = 0 THEN 0 ELSE floor(ln(1 - {u('gap', 'epoch', 'k')}) / ln(k::DOUBLE / {m}::DOUBLE))::BIGINT + 1 END AS step FROM ks),
+steps AS (SELECT *, CASE WHEN k = 0 THEN 0 ELSE floor(ln(1 - {u('gap', 'epoch', 'k', seed=seed)}) / ln(k::DOUBLE / {m}::DOUBLE))::BIGINT + 1 END AS step FROM ks),
 walked AS (SELECT *, (n_cand - sum(step) OVER (PARTITION BY {by} ORDER BY k))::BIGINT AS idx FROM steps),
 alive AS (SELECT *, count(*) OVER (PARTITION BY {by}) AS n_final FROM walked WHERE idx >= 1),
 final AS (SELECT {by}, (n_final - k)::BIGINT AS rank, idx, n_final FROM alive)"""
 
 
-def picks(m: str, by: str = "epoch") -> str:
+def picks(m: str, by: str = "epoch", seed: str = str(SEED)) -> str:
     """CTEs picked (by, rank, slot), from final."""
     return f"""
 quota AS (SELECT {by}, max(n_final) AS quota FROM final GROUP BY {by}),
 slots AS (SELECT {by}, quota, unnest(range(1, {m} + 1))::BIGINT AS slot FROM quota),
-drawn AS (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY {u('pick', 'epoch', 'slot')}, slot) AS place FROM slots),
+drawn AS (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY {u('pick', 'epoch', 'slot', seed=seed)}, slot) AS place FROM slots),
 picked AS (SELECT {by}, slot, row_number() OVER (PARTITION BY {by} ORDER BY slot) AS rank FROM drawn WHERE place <= quota)"""
 
 
@@ -76,30 +78,29 @@ every AS (SELECT slot, pos, epoch, key FROM base UNION ALL SELECT slot, pos, epo
 sample AS ({owner("every", "pos, epoch, key", "epoch")})"""
 
 
-def sweep(settings: str, n: str) -> str:
+def sweep(settings: str, n: str, seed: str = str(SEED)) -> str:
     """CTE traffic: what each epoch of each setting moves, for settings (setting, m, base, period)."""
     by = "setting, m, epoch"
     return f"""
 total AS ({n}),
 settings AS ({settings}),
-rows AS (SELECT s.*, unnest(range(base + 1, n + 1)) AS pos FROM settings s, total),
-taken AS (SELECT setting, m, ((pos - 1 - base) // period + 1)::INT AS epoch, pos FROM rows WHERE {u('acc', 'pos')} < m / pos),
-log AS (SELECT *, row_number() OVER (PARTITION BY {by} ORDER BY pos) AS idx FROM taken),
-{chain("SELECT setting, m, epoch, count(*) AS n_cand FROM log GROUP BY ALL", "m", by)},
-{picks("m", by)},
-writes AS (SELECT {by}, slot, idx, pos FROM picked JOIN final USING ({by.replace(' ', '')}, rank) JOIN log USING ({by.replace(' ', '')}, idx)),
+taken AS (
+  SELECT setting, m, ((pos - 1 - base) // period + 1)::INT AS epoch, pos
+  FROM settings s, (SELECT unnest(range(1, n + 1)) AS pos FROM total) WHERE pos > base AND {u('acc', 'pos', seed=seed)} < m / pos),
+numbered AS (SELECT *, row_number() OVER (PARTITION BY setting, m ORDER BY pos) AS g FROM taken),
+log AS (SELECT *, g - min(g) OVER (PARTITION BY {by}) + 1 AS idx, (floor({u('slot', 'g', seed=seed)} * m) + 1)::BIGINT AS slot FROM numbered),
+thrown AS (SELECT {by}, slot, count(*) AS c, max(idx) AS idx, max(pos) AS pos FROM log GROUP BY ALL),
 inserted AS (
   SELECT setting, m, e::INT AS epoch, base + (e - 1) * period + 1 AS first_pos, least(period, n - base - (e - 1) * period) AS n
   FROM (SELECT s.*, n, unnest(range(1, ((n - base + period - 1) // period) + 1)) AS e FROM settings s, total)),
-c AS (SELECT {by}, count(*) AS c FROM log GROUP BY ALL),
 touched AS (
-  SELECT {by}, count(*) AS survivors, count(DISTINCT (idx - 1) // 128) AS cand_blocks,
+  SELECT {by}, sum(c)::BIGINT AS c, count(*) AS survivors, count(DISTINCT (idx - 1) // 128) AS cand_blocks,
          count(DISTINCT (pos - first_pos) // 128) AS full_blocks, count(DISTINCT (slot - 1) // 128) AS slot_blocks
-  FROM writes JOIN inserted USING ({by}) GROUP BY ALL),
+  FROM thrown JOIN inserted USING ({by}) GROUP BY ALL),
 traffic AS (
   SELECT {by}, n, coalesce(c, 0) AS c, coalesce(survivors, 0) AS survivors, coalesce(cand_blocks, 0) AS cand_blocks,
          coalesce(full_blocks, 0) AS full_blocks, coalesce(slot_blocks, 0) AS slot_blocks
-  FROM inserted LEFT JOIN c USING ({by}) LEFT JOIN touched USING ({by})),
+  FROM inserted LEFT JOIN touched USING ({by})),
 io AS (
   SELECT {by}, 'immediate' AS method, 'online' AS phase, 0 AS seq_read, 0 AS seq_write, c AS rand_write, 0 AS rand_read FROM traffic UNION ALL
   SELECT {by}, 'full_log', 'online', 0, (n + 127) // 128, 1, 0 FROM traffic UNION ALL

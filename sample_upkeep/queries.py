@@ -7,17 +7,19 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracles as sql
+from .api import SampleKeeper
 from .functions.blocks import spread
 from .operators import changes, estimate, refresh, seeding
 from .operators.logging_phase import biased_log, candidate_counts, candidate_log, candidate_positions, epoch_of, full_log, ignored
 from .oracles import SEED
 from .plans import checks, cost, geomfile, precompute, workloads
 from .sources import feeds
-from .streaming.online import candidate_rate
+from .sources.store import work_dir
+from .streaming.online import candidate_rate, session_rate, sliding_rate
 
 ALGO = "md5"
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -190,9 +192,8 @@ THROWN = f"{ONE_LOG}, last AS (SELECT slot, max(idx) AS idx FROM log GROUP BY sl
 
 
 def _order_log(spark, sf_dir, *payload):
-    """The orders' candidates in one epoch, kept while a refresh reads them more than once (a
-    keeper reads its log from storage)."""
-    return candidate_log(orders(spark, sf_dir).select("pos", *payload), *ORDERS[:2], SEED, algo=ALGO).persist()
+    """The orders' candidates in one epoch. (A keeper reads its log from storage.)"""
+    return candidate_log(orders(spark, sf_dir).select("pos", *payload), *ORDERS[:2], SEED, algo=ALGO)
 
 
 def _order_counts(spark, sf_dir):
@@ -310,18 +311,22 @@ def q_updates(spark, sf_dir):
     return changes.apply_updates(done, first.unionByName(second), "o_orderkey", ["o_orderstatus"]).select(F.col("o_orderkey").alias("key"), F.col("o_orderstatus").alias("status"))
 
 
-DELETES = f"""WITH {sql.life('orders', 500)},
+def _after_deletes(key: str = "o_orderkey") -> str:
+    """CTE left_over: slot and key after deletions and a refresh; the draws are of generation 1."""
+    return f"""{sql.life('orders', 500)},
 base AS ({sql.owner('(SELECT * FROM cands WHERE pos <= 1000)', 'pos, o_orderkey AS key', 'pos')}),
 kept AS (SELECT row_number() OVER (ORDER BY slot) AS slot, key FROM base WHERE key % 7 <> 0),
 gone AS (SELECT count(*) AS d FROM orders WHERE o_orderkey < 1000 AND o_orderkey % 7 = 0),
 size AS (SELECT count(*) AS m FROM kept),
 moved AS (SELECT o_orderkey + 1 - d AS pos, o_orderkey AS key FROM orders, gone WHERE o_orderkey >= 1000),
-base_cands AS (SELECT count(*) AS g0 FROM (SELECT unnest(range(1, 1001 - d)) AS pos, m FROM gone, size) WHERE pos > m AND {sql.u('acc', 'pos')} < m / pos),
-log AS (SELECT pos, key, m, row_number() OVER (ORDER BY pos) AS idx, 1 AS epoch FROM moved, size WHERE {sql.u('acc', 'pos')} < m / pos),
+log AS (SELECT pos, key, m, row_number() OVER (ORDER BY pos) AS idx, 1 AS epoch FROM moved, size WHERE {sql.u('acc', '1', 'pos')} < m / pos),
 {sql.chain("SELECT 1 AS epoch, max(m) AS m, count(*) AS n_cand FROM log", "m", "epoch, m")},
 {sql.picks("m", "epoch, m")},
-writes AS (SELECT p.slot, l.key FROM picked p JOIN final f USING (rank) JOIN log l USING (idx))
-SELECT slot, coalesce(w.key, k.key) AS key FROM kept k LEFT JOIN writes w USING (slot)"""
+writes AS (SELECT p.slot, l.key FROM picked p JOIN final f USING (rank) JOIN log l USING (idx)),
+left_over AS (SELECT slot, coalesce(w.key, k.key) AS key FROM kept k LEFT JOIN writes w USING (slot))"""
+
+
+DELETES = f"WITH {_after_deletes()} SELECT slot, key FROM left_over"
 
 
 @query(DELETES)
@@ -389,8 +394,12 @@ def _io(methods: str) -> str:
     return f"WITH {sql.sweep(ONE_SETTING, LINE_N)} SELECT epoch, method, seq_read::BIGINT AS seq_read, seq_write::BIGINT AS seq_write, rand_read::BIGINT AS rand_read, rand_write::BIGINT AS rand_write FROM io WHERE method IN ({methods})"
 
 
+def _line_traffic(spark, sf_dir):
+    return workloads.traffic(spark, [(0, *LINES)], line_count(spark, sf_dir), SEED, ALGO)
+
+
 def _io_query(spark, sf_dir, *methods):
-    moved = workloads.traffic(spark, [(0, *LINES)], line_count(spark, sf_dir), SEED, ALGO)
+    moved = _line_traffic(spark, sf_dir)
     counts = cost.io_counts(moved, workloads.BY)
     return counts.where(F.col("method").isin(*methods)).select("epoch", "method", "seq_read", "seq_write", "rand_read", "rand_write")
 
@@ -415,6 +424,127 @@ def q_io_refresh_blocks(spark, sf_dir):
     return _io_query(spark, sf_dir, "planned_cand", "array_unsorted")
 
 
+# ---- measures on observed plans
+
+BUFFERS = [1.0, 2.0, 3.0, 4.0, 5.0, 6.0, 8.0, 10.0]
+
+
+@query(f"WITH {sql.sweep(ONE_SETTING, LINE_N)} SELECT epoch, c, slot_blocks AS observed, round(600 / 128::DOUBLE * (1 - pow(1 - 128 / 600::DOUBLE, c)), 6) AS expected FROM traffic")
+def q_expected_blocks(spark, sf_dir):
+    expected = cost.expected_blocks(F.lit(float(LINES[0])), F.col("c"))
+    return _line_traffic(spark, sf_dir).select("epoch", "c", F.col("slot_blocks").alias("observed"), F.round(expected, 6).alias("expected"))
+
+
+@query(f"""WITH thrown AS (SELECT e, i, (floor({sql.u('slot', 'e * 50 + i')} * 20) + 1)::BIGINT AS slot FROM range(0, 400) a(e), range(1, 51) b(i)),
+last AS (SELECT e, slot, max(i) AS idx FROM thrown GROUP BY ALL), hits AS (SELECT idx, count(*) AS survived FROM last GROUP BY idx)
+SELECT i AS idx, coalesce(survived, 0) AS survived, round(400 * pow(1 - 1 / 20::DOUBLE, 50 - i), 6) AS expected FROM range(1, 51) b(i) LEFT JOIN hits ON idx = i""")
+def q_survival_curve(spark, sf_dir):
+    """In how many of 400 refreshes each of 50 candidates survives, for 20 slots."""
+    counts = spark.range(400).select(F.col("id").cast("int").alias("epoch"), F.lit(50).cast("long").alias("n_cand"))
+    hits = precompute.plan_array(counts, 20, SEED, F.col("epoch") * 50, False, ALGO).groupBy("idx").agg(F.count(F.lit(1)).alias("survived"))
+    chance = cost.survival_probability(F.lit(20), F.lit(50), F.col("idx"))
+    return feeds.positions(spark, 1, 50).withColumnRenamed("pos", "idx").join(hits, "idx", "left").select("idx", F.coalesce("survived", F.lit(0)).alias("survived"), F.round(400 * chance, 6).alias("expected"))
+
+
+@query(f"WITH {sql.refreshed('orders', 500, 1000, 'o_orderkey')} SELECT count(*) AS rows, count(DISTINCT slot) AS slots, min(slot) AS low, max(slot) AS high FROM sample")
+def q_invariants(spark, sf_dir):
+    return checks.invariants(_refreshed(spark, sf_dir, "stack"))
+
+
+@query(f"""WITH {sql.sweep(ONE_SETTING, LINE_N)}, {sql.PARTS}, costs AS ({sql.strategies('io', 'setting')})
+SELECT method, total_ms, round(total_ms / min(total_ms) OVER (), 6) AS times FROM costs""")
+def q_speedup(spark, sf_dir):
+    """How many times the cheapest strategy each one costs."""
+    found = workloads.total_costs(spark, [(0, *LINES)], line_count(spark, sf_dir), SEED, ALGO)
+    found = rounded(found.withColumnRenamed("strategy", "method"), "total_ms")
+    return rounded(cost.speedup(found, "setting"), "times").select("method", "total_ms", "times")
+
+
+@query(f"""WITH {sql.sweep("SELECT s::BIGINT AS setting, 100::BIGINT AS m, 200::BIGINT AS base, 500::BIGINT AS period FROM range(0, 100) r(s)", "SELECT count(*) AS n FROM events", "setting")}, {sql.PARTS},
+runs AS (SELECT setting, strategy, sum((seq_read + seq_write) * 94 + rand_read * 8450 + rand_write * 5500)::BIGINT AS us FROM io JOIN parts USING (method) GROUP BY ALL),
+sums AS (SELECT strategy, count(*) AS runs, sum(us)::BIGINT AS s, sum(us::HUGEINT * us)::DOUBLE AS q FROM runs GROUP BY strategy)
+SELECT strategy, runs, round(s / runs / 1000, 6) AS mean_ms, round(sqrt((q - runs * (s / runs) * (s / runs)) / (runs - 1)) / 1000, 4) AS sd_ms FROM sums""")
+def q_cost_runs(spark, sf_dir):
+    """The mean of 100 runs of W2 on the events, with the deviation."""
+    n = table(spark, sf_dir, "events").count()
+    found = workloads.run_statistics(spark, (100, 200, 500), n, 100, ALGO)
+    return found.select("strategy", "runs", F.round("mean_ms", 6).alias("mean_ms"), F.round("sd_ms", 4).alias("sd_ms"))
+
+
+OBSERVED = f"""WITH n AS (SELECT count(*) AS n FROM orders), slots AS (SELECT slot, min(pos) AS first FROM (
+  SELECT o_orderkey + 1 AS pos, (floor({sql.u('slot', 'o_orderkey + 1')} * (n // 3)) + 1)::BIGINT AS slot FROM orders, n) GROUP BY slot),
+grid AS (SELECT n * k // 10 AS c, n // 3 AS m FROM n, range(0, 11) r(k)), seen AS (SELECT c, m, (SELECT count(*) FROM slots WHERE first <= c) AS s FROM grid)"""
+
+
+def _observed(spark, sf_dir):
+    feed = orders(spark, sf_dir)
+    n = feed.count()
+    return n // 3, workloads.observed_survivors(spark, feed, n // 3, [n * k // 10 for k in range(11)], SEED, ALGO)
+
+
+def _by_method(found: DataFrame, names: tuple[str, ...], rows: list[tuple]) -> DataFrame:
+    return found.select("n_cand", F.inline(F.array(*[F.struct(*[v.cast("long").alias(k) if i else F.lit(v).alias(k) for i, (k, v) in enumerate(zip(names, row, strict=True))]) for row in rows])))
+
+
+@query(f"""{OBSERVED} SELECT c AS n_cand, 'array' AS method, 4 * m AS bytes FROM seen UNION ALL SELECT c, 'stack', 4 * s FROM seen
+UNION ALL SELECT c, 'nomem', 8 FROM seen UNION ALL SELECT c, 'geometric_file', 32 * s FROM seen""")
+def q_memory_observed(spark, sf_dir):
+    """W7 on the orders as candidates, for a sample of a third of them: survivors as they are."""
+    m, found = _observed(spark, sf_dir)
+    s = F.col("survivors")
+    return _by_method(found, ("method", "bytes"), [("array", F.lit(4 * m)), ("stack", 4 * s), ("nomem", F.lit(8)), ("geometric_file", 32 * s)])
+
+
+@query(f"""{OBSERVED} SELECT c AS n_cand, 'array' AS method, c AS draws, s AS sorted FROM seen UNION ALL SELECT c, 'stack', s, 0 FROM seen
+UNION ALL SELECT c, 'nomem', 2 * (m - 1), 0 FROM seen""")
+def q_cpu_observed(spark, sf_dir):
+    """W8 on the same candidates: numbers drawn and entries sorted."""
+    m, found = _observed(spark, sf_dir)
+    s = F.col("survivors")
+    return _by_method(found, ("method", "draws", "sorted"), [("array", F.col("n_cand"), s), ("stack", s, F.lit(0)), ("nomem", F.lit(2 * (m - 1)), F.lit(0))])
+
+
+@query(f"""WITH RECURSIVE {sql.life('lineitem', 600)}, linked AS (SELECT g, coalesce(lag(g) OVER (PARTITION BY slot ORDER BY g), 0) AS prev FROM cands WHERE g > 0),
+flushes(buffer, flush, g) AS (
+  SELECT b, 0::BIGINT, 0::BIGINT FROM (VALUES {", ".join(f"({int(600 * b / 100)}::BIGINT)" for b in BUFFERS)}) v(b)
+  UNION ALL SELECT buffer, flush + 1, full_at FROM (
+    SELECT f.buffer, f.flush, list_sort(list(c.g))[f.buffer] AS full_at FROM flushes f JOIN linked c ON c.g > f.g AND c.g <= f.g + 40 * f.buffer + 1000 AND c.prev <= f.g GROUP BY f.buffer, f.flush) WHERE full_at IS NOT NULL)
+SELECT buffer, flush, g FROM flushes WHERE flush > 0""")
+def q_gf_flushes(spark, sf_dir):
+    """When the geometric file flushes, for buffers of 1 % to 10 % of a sample of 600 lines."""
+    cands = seeding.candidates(lineitem(spark, sf_dir).select("pos"), LINES[0], SEED, ALGO).where("g > 0")
+    return geomfile.flush_table(cands, [int(LINES[0] * p / 100) for p in BUFFERS])
+
+
+@query("SELECT c AS checkpoint, count(o_orderkey) AS rows, max(o_orderkey) AS last_key FROM (VALUES (10::BIGINT), (500::BIGINT), (5000::BIGINT), (9999999::BIGINT)) v(c) LEFT JOIN orders ON o_orderkey + 1 <= c GROUP BY c")
+def q_checkpoint_join(spark, sf_dir):
+    """Rows up to each of a few checkpoints: a join by an inequality, its few rows broadcast."""
+    marks = spark.createDataFrame([(10,), (500,), (5000,), (9999999,)], "checkpoint long")
+    joined = orders(spark, sf_dir).join(F.broadcast(marks), F.col("pos") <= F.col("checkpoint"))
+    counts = joined.groupBy("checkpoint").agg(F.count(F.lit(1)).alias("rows"), F.max("o_orderkey").alias("last_key"))
+    return marks.join(counts, "checkpoint", "left").select("checkpoint", F.coalesce("rows", F.lit(0)).alias("rows"), "last_key")
+
+
+@query(f"""WITH {sql.sweep(ONE_SETTING, LINE_N)}
+SELECT epoch, c, rank() OVER (ORDER BY c DESC)::INT AS place, ntile(4) OVER (ORDER BY epoch)::INT AS quarter, c - lag(c) OVER (ORDER BY epoch) AS change,
+  (sum(c) OVER (ORDER BY epoch RANGE BETWEEN 4 PRECEDING AND CURRENT ROW))::BIGINT AS last_five FROM traffic""")
+def q_cost_curve_windows(spark, sf_dir):
+    """The candidates of each period, by windows over the periods (one row for each)."""
+    by_epoch = Window.orderBy("epoch")
+    return _line_traffic(spark, sf_dir).select(
+        "epoch", "c", F.rank().over(Window.orderBy(F.desc("c"))).alias("place"), F.ntile(4).over(by_epoch).alias("quarter"),
+        (F.col("c") - F.lag("c").over(by_epoch)).alias("change"), F.sum("c").over(by_epoch.rangeBetween(-4, 0)).alias("last_five"),
+    )
+
+
+@query(f"WITH {sql.log('events', *EVENTS)} SELECT pos, event_type FROM feed WHERE pos > 2000 EXCEPT ALL SELECT pos, event_type FROM log")
+def q_ignored_except(spark, sf_dir):
+    """LG3 as a difference of bags."""
+    m, base, _ = EVENTS
+    feed = events(spark, sf_dir).select("pos", "event_type")
+    return feed.where(F.col("pos") > base).exceptAll(candidate_log(feed, m, base, SEED, algo=ALGO).select("pos", "event_type"))
+
+
 # ---- workloads
 
 ONE_PERCENT = "SELECT 0::BIGINT AS setting, n // 100 AS m, n // 100 AS base, n // 100 AS period FROM total"
@@ -511,7 +641,6 @@ def q_cpu_draws(spark, sf_dir):
     return rounded(cost.cpu_model(_grid(spark, "n_cand"), PAPER_SIZE), "draws", "sorted", digits=2)
 
 
-BUFFERS = [1.0, 2.0, 3.0, 4.0, 5.0, 6.0, 8.0, 10.0]
 
 
 @query(f"""WITH p(pct) AS (VALUES {", ".join(f"({b}::DOUBLE)" for b in BUFFERS)}),
@@ -531,18 +660,65 @@ def q_gf_cost(spark, sf_dir):
 # ---- accuracy
 
 
-@query(f"""WITH rows AS (SELECT s AS seed, event_id + 1 AS pos FROM events, range(0, 200) t(s)),
+TRIAL = f"""WITH rows AS (SELECT s AS seed, event_id + 1 AS pos FROM events, range(0, 200) t(s)),
 taken AS (SELECT * FROM rows WHERE {sql.u('acc', 'pos', seed='seed')} < 50 / pos),
 later AS (SELECT *, row_number() OVER (PARTITION BY seed ORDER BY pos) AS g FROM taken WHERE pos > 50),
 slots AS (SELECT seed, pos, pos AS slot FROM taken WHERE pos <= 50 UNION ALL SELECT seed, pos, (floor({sql.u('slot', 'g', seed='seed')} * 50) + 1)::BIGINT FROM later),
-members AS (SELECT seed, slot, max(pos) AS pos FROM slots GROUP BY ALL)
-SELECT (pos - 1) * 10 // (SELECT count(*) FROM events) AS decile, count(*) AS hits FROM members GROUP BY 1""")
-def q_inclusion_counts(spark, sf_dir):
+members AS (SELECT seed, slot, max(pos) AS pos FROM slots GROUP BY ALL)"""
+
+
+def _trial(spark, sf_dir):
+    """The samples of 50 of all events under 200 seeds."""
     feed = events(spark, sf_dir).select("pos")
-    members = checks.members_by_seed(cost.repeat(feed, 200), 50, ALGO)
+    return feed, checks.members_by_seed(cost.repeat(feed, 200), 50, ALGO)
+
+
+@query(f"{TRIAL} SELECT (pos - 1) * 10 // (SELECT count(*) FROM events) AS decile, count(*) AS hits FROM members GROUP BY 1")
+def q_inclusion_counts(spark, sf_dir):
+    feed, members = _trial(spark, sf_dir)
     return members.groupBy(F.expr(f"(pos - 1) * 10 div {feed.count()}").alias("decile")).agg(F.count(F.lit(1)).alias("hits"))
 
 
+@query(f"""{TRIAL}, hits AS (SELECT pos, count(*) AS hits FROM members GROUP BY pos), s AS (SELECT sum(hits)::BIGINT AS s, sum(hits * hits)::BIGINT AS q FROM hits),
+n AS (SELECT count(*) AS n, 200 * 50 / count(*)::DOUBLE AS e FROM events)
+SELECT round((q - 2 * e * s + n * e * e) / (e * (1 - 50 / n::DOUBLE)), 4) AS chi_square, n - 1 AS degrees FROM s, n""")
+def q_inclusion_test(spark, sf_dir):
+    feed, members = _trial(spark, sf_dir)
+    return rounded(checks.inclusion_test(members, 200, 50, feed.count()), "chi_square", digits=4)
+
+
+@query(f"""{TRIAL}, pairs AS (SELECT x.pos AS a, y.pos AS b, count(*) AS hits FROM members x JOIN members y ON x.seed = y.seed AND x.pos < y.pos GROUP BY ALL)
+SELECT hits, count(*) AS pairs FROM pairs GROUP BY hits""")
+def q_pair_inclusion(spark, sf_dir):
+    return checks.pair_counts(_trial(spark, sf_dir)[1])
+
+
+AFTER_BASE, AFTER_SIZE = 200, 20
+
+
+@query(f"""WITH rows AS (SELECT s AS seed, event_id + 1 AS pos FROM events, range(0, 200) t(s)),
+taken AS (SELECT * FROM rows WHERE pos <= {AFTER_BASE} AND {sql.u('acc', 'pos', seed='seed')} < {AFTER_SIZE} / pos),
+later AS (SELECT *, row_number() OVER (PARTITION BY seed ORDER BY pos) AS g FROM taken WHERE pos > {AFTER_SIZE}),
+thrown_at AS (SELECT seed, pos, pos AS slot FROM taken WHERE pos <= {AFTER_SIZE} UNION ALL SELECT seed, pos, (floor({sql.u('slot', 'g', seed='seed')} * {AFTER_SIZE}) + 1)::BIGINT FROM later),
+members AS (SELECT seed, slot, max(pos) AS pos FROM thrown_at GROUP BY ALL),
+kept AS (SELECT seed, pos AS p, row_number() OVER (PARTITION BY seed ORDER BY pos) AS slot FROM members WHERE pos % 3 <> 0),
+sizes AS (SELECT seed, count(*) AS m FROM kept GROUP BY seed),
+log AS (SELECT *, row_number() OVER (PARTITION BY seed ORDER BY pos) AS idx, 1 AS epoch FROM (
+  SELECT seed, m, pos, pos - {AFTER_BASE // 3} AS place FROM rows JOIN sizes USING (seed) WHERE pos > {AFTER_BASE}) WHERE {sql.u('acc', '1', 'place', seed='seed')} < m / place),
+{sql.chain("SELECT seed, m, epoch, count(*) AS n_cand FROM log GROUP BY ALL", "m", "seed, m, epoch", seed="seed")},
+{sql.picks("m", "seed, m, epoch", seed="seed")},
+writes AS (SELECT p.seed, p.slot, l.pos FROM picked p JOIN final f USING (seed, rank) JOIN log l USING (seed, idx))
+SELECT coalesce(w.pos, p) * 10 // (SELECT count(*) + 1 FROM events) AS tenth, count(*) AS hits FROM kept LEFT JOIN writes w USING (seed, slot) GROUP BY 1""")
+def q_inclusion_after_deletes(spark, sf_dir):
+    """Where the members of 200 samples lie after a third of the base was deleted and the other
+    events were inserted."""
+    feed = events(spark, sf_dir).select("pos")
+    n = feed.count()
+    gone = F.col("pos") % 3 == 0
+    members = checks.members_after_deletes(cost.repeat(feed, 200), AFTER_SIZE, AFTER_BASE, gone, ALGO)
+    return members.groupBy(F.expr(f"pos * 10 div {n + 1}").alias("tenth")).agg(F.count(F.lit(1)).alias("hits"))
+
+
 @query(f"""WITH thrown AS (SELECT DISTINCT e, (floor({sql.u('slot', 'e * 150 + i')} * 100) + 1)::BIGINT AS slot FROM range(0, 200) a(e), range(1, 151) b(i))
 SELECT slot, count(*) AS hits FROM thrown GROUP BY slot""")
 def q_slot_frequency(spark, sf_dir):
@@ -579,6 +755,28 @@ def q_event_props_sample(spark, sf_dir):
     return found.select("slot", "event_id", F.from_json("props", "map<string,int>")["k"].alias("k"))
 
 
+@query(f"WITH {sql.life('pages', 20)} {sql.owner('cands', 'page_id, url', 'pos')}")
+def q_page_sample(spark, sf_dir):
+    feed = feeds.by_key(table(spark, sf_dir, "pages").select("page_id", "url"), F.col("page_id"))
+    return refresh.immediate(feed, 20, SEED, ["page_id", "url"], ALGO).drop("pos")
+
+
+@query(f"WITH {sql.life('conversations', 40)} {sql.owner('cands', 'conv_id, turn, role', 'pos')}")
+def q_conversation_sample(spark, sf_dir):
+    feed = feeds.by_order(table(spark, sf_dir, "conversations"), ["conv_id", "turn", "role", "text"])
+    return refresh.immediate(feed, 40, SEED, ["conv_id", "turn", "role"], ALGO).drop("pos")
+
+
+@query(f"""WITH feed AS (SELECT event_type, event_id, row_number() OVER (PARTITION BY event_type ORDER BY event_id) AS pos FROM events),
+taken AS (SELECT * FROM feed WHERE {sql.u('acc', 'pos')} < 30 / pos),
+later AS (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY pos) AS g FROM taken WHERE pos > 30),
+slots AS (SELECT event_type, event_id, pos, pos AS slot FROM taken WHERE pos <= 30 UNION ALL SELECT event_type, event_id, pos, (floor({sql.u('slot', 'g')} * 30) + 1)::BIGINT FROM later)
+SELECT event_type, slot, arg_max(event_id, pos) AS event_id FROM slots GROUP BY ALL""")
+def q_strata_sample(spark, sf_dir):
+    """A sample of 30 rows of each event type, each with a numbering of its own."""
+    return seeding.strata_samples(events(spark, sf_dir).select("event_type", "event_id"), "event_type", "event_id", 30, SEED, ["event_id"], ALGO)
+
+
 # ---- estimates from samples
 
 
@@ -641,12 +839,97 @@ def q_sample_topk(spark, sf_dir):
     return estimate.top_rows(_order_sample(spark, sf_dir), "price", "o_orderkey").select(F.col("o_orderkey").alias("key"), "price")
 
 
-@query(f"WITH {sql.life('events', 500)} SELECT epoch(ts)::BIGINT - epoch(ts)::BIGINT % 3600 AS window_start, count(*) AS candidates FROM cands WHERE pos > 2000 GROUP BY 1")
+@query(f"WITH {sql.life('events', 500)} SELECT floor(epoch(ts))::BIGINT - floor(epoch(ts))::BIGINT % 3600 AS window_start, count(*) AS candidates FROM cands WHERE pos > 2000 GROUP BY 1")
 def q_stream_window_rate(spark, sf_dir):
     log = candidate_log(events(spark, sf_dir), EVENTS[0], EVENTS[1], SEED, algo=ALGO)
     return candidate_rate(log, "ts")
 
 
+PRICES = "price::DECIMAL(12,2)"
+
+
+def _totals(value: str) -> str:
+    """CTE e: estimate and standard error of a total, from the orders' sample."""
+    return f"""{ORDER_SAMPLE}, s AS (SELECT max(n)::DOUBLE AS rows, count(*)::DOUBLE AS k, sum({value})::DOUBLE AS s, sum(({value})::DECIMAL(18,2) * ({value})::DECIMAL(18,2))::DOUBLE AS q FROM sample, n),
+e AS (SELECT rows, rows * (s / k) AS estimate, rows * sqrt(((q - k * (s / k) * (s / k)) / (k - 1)) / k * (1 - k / rows)) AS se FROM s)"""
+
+
+@query(f"{_totals('(price > 150000)::INT')} SELECT round(estimate, 3) AS estimate, round(se, 3) AS se, round(estimate - 1.959964 * se, 3) AS low, round(estimate + 1.959964 * se, 3) AS high FROM e")
+def q_est_count(spark, sf_dir):
+    found = estimate.est_count(_order_sample(spark, sf_dir), F.col("price") > 150000, table(spark, sf_dir, "orders").count())
+    return rounded(found, "estimate", "se", "low", "high", digits=3)
+
+
+@query(f"{_totals(PRICES)} SELECT round(estimate / rows, 3) AS estimate, round(se / rows, 3) AS se, round((estimate - 1.959964 * se) / rows, 3) AS low, round((estimate + 1.959964 * se) / rows, 3) AS high FROM e")
+def q_est_avg(spark, sf_dir):
+    found = estimate.est_avg(_order_sample(spark, sf_dir), F.col("price").cast("decimal(12,2)"), table(spark, sf_dir, "orders").count())
+    return rounded(found, "estimate", "se", "low", "high", digits=3)
+
+
+@query(f"""{ORDER_SAMPLE}, h AS (SELECT priority, count(*) AS hits, count(*) / 500::DOUBLE AS p FROM sample GROUP BY priority)
+SELECT priority, hits, round(p * n, 3) AS estimate, round(greatest(0, p - 1.959964 * sqrt(p * (1 - p) / 500::DOUBLE)) * n, 3) AS low FROM h, n WHERE p >= 0.19""")
+def q_heavy_items(spark, sf_dir):
+    found = estimate.heavy_items(_order_sample(spark, sf_dir), "priority", 0.19, table(spark, sf_dir, "orders").count())
+    return rounded(found, "estimate", "low", digits=3)
+
+
+@query(f"""{ORDER_SAMPLE}, v AS (SELECT list(price ORDER BY price) AS v FROM sample), w AS (SELECT v, 1.959964 * sqrt(500 * 0.9 * (1 - 0.9::DOUBLE)) AS wide FROM v)
+SELECT v[ceil(500 * 0.9::DOUBLE)::INT] AS estimate, v[ceil(500 * 0.9::DOUBLE - wide)::INT] AS low, v[ceil(500 * 0.9::DOUBLE + wide + 1)::INT] AS high FROM w""")
+def q_est_quantile(spark, sf_dir):
+    return estimate.est_quantile(_order_sample(spark, sf_dir), "price", 0.9)
+
+
+@query(f"""WITH {sql.life('events', 500)}, c AS (SELECT floor(epoch(ts))::BIGINT AS s FROM cands WHERE pos > 2000),
+w AS (SELECT s, s - s % 1200 - i * 1200 AS window_start FROM c, range(0, 3) r(i)) SELECT window_start, count(*) AS candidates FROM w WHERE s < window_start + 3600 GROUP BY 1""")
+def q_stream_sliding_rate(spark, sf_dir):
+    return sliding_rate(candidate_log(events(spark, sf_dir), EVENTS[0], EVENTS[1], SEED, algo=ALGO), "ts")
+
+
+@query(f"""WITH {sql.life('events', 500)}, c AS (SELECT event_type, ts, lag(ts) OVER (PARTITION BY event_type ORDER BY ts) AS before FROM cands WHERE pos > 2000),
+s AS (SELECT *, sum((before IS NULL OR ts >= before + INTERVAL 1800 SECOND)::INT) OVER (PARTITION BY event_type ORDER BY ts) AS k FROM c)
+SELECT event_type, floor(epoch(min(ts)))::BIGINT AS session_start, count(*) AS candidates FROM s GROUP BY event_type, k""")
+def q_stream_session_rate(spark, sf_dir):
+    found = session_rate(candidate_log(events(spark, sf_dir), EVENTS[0], EVENTS[1], SEED, algo=ALGO), "event_type", "ts")
+    # seconds of the wall clock, whatever the session's time zone
+    zone = F.unix_timestamp(F.lit("1970-01-01 00:00:00").cast("timestamp"))
+    return found.withColumn("session_start", F.col("session_start") - zone)
+
+
+# ---- the keeper: storage, logged changes, retries
+
+
+def _keeper(spark, sf_dir, log):
+    m, base, _ = ORDERS
+    feed = table(spark, sf_dir, "orders")
+    keeper = SampleKeeper.create(spark, work_dir(spark, "keeper"), feed.where(F.col("o_orderkey") < base), m, SEED, ["o_orderkey"], "o_orderkey", log=log, algo=ALGO)
+    return keeper, feed.where(F.col("o_orderkey") >= base)
+
+
+@query(REFRESHED)
+def q_keeper_candidates(spark, sf_dir):
+    """Two batches, the second one sent twice, and a replayed plan, all through storage."""
+    keeper, later = _keeper(spark, sf_dir, "candidate")
+    half = table(spark, sf_dir, "orders").count() // 2
+    keeper.insert(later.where(F.col("o_orderkey") < half), 1)
+    for _ in range(2):
+        keeper.insert(later.where(F.col("o_orderkey") >= half), 2)
+    keeper.refresh("nomem")
+    return keeper.read().select("slot", "pos", "epoch", F.col("o_orderkey").alias("key"))
+
+
+@query(f"""WITH {_after_deletes()}
+SELECT slot, key, CASE WHEN key % 11 = 0 THEN 'X' ELSE o_orderstatus END AS status FROM left_over JOIN orders ON key = o_orderkey""")
+def q_keeper_changes(spark, sf_dir):
+    """A full log with deletions and updates recorded as they come."""
+    keeper, later = _keeper(spark, sf_dir, "full")
+    every = table(spark, sf_dir, "orders")
+    keeper.insert(later)
+    keeper.delete(every.where((F.col("o_orderkey") < ORDERS[1]) & (F.col("o_orderkey") % 7 == 0)))
+    keeper.update(every.where(F.col("o_orderkey") % 11 == 0).select("o_orderkey", F.col("o_orderkey").alias("seq"), F.lit("X").alias("o_orderstatus")), ["o_orderstatus"])
+    keeper.refresh("nomem")
+    return keeper.read().select("slot", F.col("o_orderkey").alias("key"), F.col("o_orderstatus").alias("status"))
+
+
 # ---- without SQL: other draws, walks, and the paper's own size
 
 
@@ -679,6 +962,49 @@ def q_paper_online(spark, sf_dir):
     return workloads.online_over_time(spark, PAPER_SIZE, PAPER_SIZE, 101 * PAPER_SIZE, SEED)
 
 
+PAPER_SETTINGS = {"size": [(x, x, max(PAPER_SIZE, x), PAPER_SIZE) for x in (100_000, PAPER_SIZE, 10_000_000, 50_000_000)], "period": [(p, PAPER_SIZE, PAPER_SIZE, p) for p in (10_000, 100_000, PAPER_SIZE, 100_000_000)]}
+
+
+@query()
+def q_paper_total(spark, sf_dir):
+    """W2 at the published size, a refresh every million insertions."""
+    return workloads.total_over_time(spark, PAPER_SIZE, PAPER_SIZE, PAPER_SIZE, 101 * PAPER_SIZE, SEED)
+
+
+@query()
+def q_paper_online_by_size(spark, sf_dir):
+    """W3 at the published size: samples of 0.1 % to 50 % of the insertions."""
+    n = 101 * PAPER_SIZE
+    settings = [(s, m, base, n) for s, m, base, _ in PAPER_SETTINGS["size"]]
+    return workloads.online_costs(workloads.online_counts(spark, settings, n, SEED), restarts=False)
+
+
+@query()
+def q_paper_total_by_size(spark, sf_dir):
+    """W4 at the published size, up to a sample of 10 %; the 50 % point, 35 million candidates, is in
+    q_paper_online_by_size and, with its refreshes, in q_cost_total_by_size."""
+    return workloads.total_costs(spark, PAPER_SETTINGS["size"][:3], 101 * PAPER_SIZE, SEED)
+
+
+@query()
+def q_paper_online_by_period(spark, sf_dir):
+    """W5 at the published size: refreshes every 10,000 to 100 million insertions."""
+    return workloads.online_costs(workloads.online_counts(spark, PAPER_SETTINGS["period"], 101 * PAPER_SIZE, SEED))
+
+
+@query()
+def q_paper_total_by_period(spark, sf_dir):
+    """W6 at the published size."""
+    return workloads.total_costs(spark, PAPER_SETTINGS["period"], 101 * PAPER_SIZE, SEED)
+
+
+@query()
+def q_refresh_seconds(spark, sf_dir):
+    """W8, measured: seconds that each plan takes here for a sample of 100,000."""
+    rows = workloads.time_refresh(spark, 100_000, [1000, 100_000, 250_000], SEED)
+    return spark.createDataFrame(rows, "n_cand long, method string, seconds double")
+
+
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A sample of 50 of the first 200 events, refreshed once from the candidates of the rest."""
     feed = feeds.by_key(table(spark, sf_dir, "events"), F.col("event_id"))

@@ -6,7 +6,8 @@ from pyspark.sql import functions as F
 
 from sample_upkeep.functions.blocks import indexed, running_sum, smallest, spread
 from sample_upkeep.operators import logging_phase, refresh, seeding
-from sample_upkeep.plans import checks, cost, precompute
+from sample_upkeep.plans import checks, cost, geomfile, precompute
+from sample_upkeep.sources import feeds
 
 
 def rows(df, *columns):
@@ -88,6 +89,74 @@ def test_log_length_and_skips_follow_expectation(spark):
     assert logging_phase.ignored(feed, logging_phase.candidate_log(feed, 1000, 2000, 7)).count() == 200_000 - 2000 - n + 2000
     skips = logging_phase.candidate_positions(spark, 2001, 200_000, 1000, 7, block=30_000).toPandas()["pos"]
     assert abs(len(skips) - expected) < 4 * expected**0.5 and skips.is_unique and skips.between(2001, 200_000).all()
+    # a refresh from the full log by skips
+    base = seeding.seed_reservoir(feed.where("pos <= 2000"), 1000, 7, []).withColumn("epoch", F.lit(0))
+    done = refresh.refresh_full_log(base, feed, 1000, 2000, 7, [], skips_to=200_000)
+    n, slots, low, high = checks.invariants(done).first()
+    assert (n, slots, low, high) == (1000, 1000, 1, 1000) and done.where("epoch = 1").count() > 900
+
+
+@pytest.mark.parametrize("how", [logging_phase.skip_kernel, logging_phase.skip_by_inversion, logging_phase.skip_by_thinning])
+@pytest.mark.parametrize("t,size", [(3, 5), (40, 5), (4, 5), (1000, 50)])
+def test_skips_have_one_law(how, t, size):
+    rng = np.random.default_rng(5)
+    got = np.array([how(t, size, rng) for _ in range(4000)])
+    if t + 1 <= size:
+        assert (got == 0).all()
+        return
+    for s in (0, 3, 20):
+        missed = np.prod([max(0.0, 1 - size / (t + j)) for j in range(1, s + 2)])
+        assert abs((got > s).mean() - missed) < 4 * (missed * (1 - missed) / 4000) ** 0.5 + 1e-3
+
+
+def test_numbers_are_dealt_to_many_tasks(spark):
+    for df in (spread(spark.range(1), F.lit(1_000_000), "k", block=1 << 14), precompute._chain(precompute.one_epoch(spark, 10**6), 900_000, 7, "xxhash64", ("epoch",), 1 << 14)):
+        sizes = [r[1] for r in df.groupBy(F.spark_partition_id()).count().collect()]
+        assert len(sizes) > 2 and max(sizes) < 0.8 * sum(sizes)
+    plan = precompute.walk_stack(precompute.one_epoch(spark, 10**6), 900_000, 7)._jdf.queryExecution().executedPlan().toString()
+    # numbers are dealt once, by block; sums and windows stay where they are
+    assert plan.count("REPARTITION_BY_NUM") >= 1 and "RoundRobin" not in plan
+
+
+def test_array_stack_and_nomem_move_as_much(spark):
+    """C4: the plans touch the same number of blocks in law."""
+    counts = spark.range(200).select(F.col("id").cast("int").alias("epoch"), F.lit(300).cast("long").alias("n_cand"))
+    means = []
+    for plan in (lambda c: precompute.plan_array(c, 400, 7, F.col("epoch") * 300).select("epoch", "idx"), lambda c: precompute.plan_stack(c, 400, 7), lambda c: precompute.plan_nomem(c, 400, 7)):
+        each = plan(counts).groupBy("epoch").agg(F.count("*").alias("n"), F.countDistinct(F.floor((F.col("idx") - 1) / 16)).alias("b"))
+        means.append(each.agg(F.avg("n"), F.avg("b")).first())
+    for n, b in means[1:]:
+        assert abs(n - means[0][0]) < 2.5 and abs(b - means[0][1]) < 0.5
+
+
+def test_uniform_after_deletes(spark):
+    rows = cost.repeat(spark.range(1, 61).withColumnRenamed("id", "pos"), 2000)
+    members = checks.members_after_deletes(rows, 10, 30, F.col("pos") % 3 == 0)
+    hits = members.groupBy("pos").agg(F.count("*").alias("hits")).toPandas()
+    left = [p for p in range(1, 61) if p > 30 or p % 3]
+    assert sorted(hits["pos"]) == left
+    expected = hits["hits"].sum() / len(left)
+    chi = ((hits["hits"] - expected) ** 2 / (expected * (1 - 1 / len(left)))).sum()
+    assert chi < len(left) + 4 * (2 * len(left)) ** 0.5
+    late = hits[hits["pos"] > 30]["hits"].sum() / 30
+    assert abs(late / expected - 1) < 0.05
+
+
+def test_flushes_of_a_table(spark):
+    rng = np.random.default_rng(3)
+    slots = rng.integers(1, 60, 900).tolist()
+    table = spark.createDataFrame([(i, s) for i, s in enumerate(slots, 1)], "g long, slot long")
+    got = geomfile.flush_table(table, [3, 17, 70]).orderBy("buffer", "flush").collect()
+    assert [(r.buffer, r.g) for r in got] == [(b, g) for b in (3, 17, 70) for g in geomfile.flush_points(slots, b)]
+    geomfile.assert_flush([5, 9], 9)
+    with pytest.raises(ValueError):
+        geomfile.assert_flush([5, 9], 7)
+
+
+def test_sparse_keys_have_few_blocks(spark):
+    df = spark.range(2000).select((F.col("id") * 4_000_000_000_000 - 10**15).alias("k"))
+    got = feeds.by_order(df, ["k"]).orderBy("k").toPandas()
+    assert got["pos"].tolist() == list(range(1, 2001))
 
 
 def test_inclusion_is_uniform(spark):
