@@ -55,3 +55,14 @@ def text_or_empty(name: str = "text") -> Column:
 def crc_mod(name: str, mod: int) -> Column:
     """crc32 of the id as text, modulo ``mod``; a null id counts as the empty text."""
     return F.crc32(F.coalesce(F.col(name).cast("string"), F.lit("")).cast("binary")) % mod
+
+
+#: Rows of a staged table that are broadcast at most: some tens of MB of numbers.
+BROADCAST_ROWS = 200_000
+
+
+def beside(df: DataFrame, table: DataFrame, on: str | list[str], how: str = "inner") -> DataFrame:
+    """``df`` joined with a staged ``table`` of one row for each key. Its rows are counted first (from
+    its files' footers): few are broadcast, so no key of ``df`` is gathered in one task; more are
+    joined by key, where Spark splits skewed keys."""
+    return df.join(F.broadcast(table) if table.count() <= BROADCAST_ROWS else table, on, how)

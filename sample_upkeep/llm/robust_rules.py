@@ -2,17 +2,24 @@
 
 Whole texts give word, symbol, line and repetition counts through SQL functions alone. Documents
 that pass the base rules give a vector of four transformed rates; for each language and source the
-minimum-covariance-determinant estimate of its centre and scatter is found by concentration steps
-from a median start, and documents beyond ``cutoff`` in squared Mahalanobis distance are rejected.
+minimum-covariance-determinant estimate of its centre and scatter is found, and documents beyond
+``cutoff`` in squared Mahalanobis distance are rejected.
+
+The estimate: of the rows, the share ``KEEP`` whose scatter has the least determinant. Four fixed
+starts (medians and median deviations; the half of smallest norm; spatial signs; hyperbolic tangents)
+and ``DRAWN`` ones from about six rows each, drawn by a hash of their values, take two concentration
+steps, side by side; the one of the least determinant goes on in each group until no group's
+determinant falls any more.
 
 All steps are DataFrame operations on a narrow stage table: means, covariances and quantiles by
-group are aggregated before the shuffle, and the 4 x 4 triangular factor is a set of columns of the groups' table.
-Groups of fewer than ``SMALL`` documents share their language's leftover group, and if that is
-small too, one common group.
+group are aggregated before the shuffle, and the few estimates are broadcast after their rows are
+counted, so that a large group stays in the tasks that hold it. Groups of fewer than ``SMALL``
+documents share their language's leftover group, and if that is small too, one common group.
 
 Defined cases: a null text has no word; a document without words fails the base rules; null
 language and source are values of their own; repeated rows are judged alike; an empty table gives
 an empty result. Scatter never falls below ``FLOORS``, so groups of equal documents reject none.
+Windows are compared by 64-bit numbers and, where those agree, by their words.
 """
 
 from __future__ import annotations
@@ -20,17 +27,29 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD, stage_table
+from .common import WORD, beside, stage_table
 
 SMALL = 50
-STEPS = 3
+#: Concentration steps of all starts, and at most of the best one; a fall of the determinant by less
+#: than TOLERANCE (of its logarithm) is none.
+FIRST_STEPS = 2
+MOST_STEPS = 30
+TOLERANCE = 1e-4
+#: Starts from drawn rows: each is free of outliers, where those are a quarter of a group, about once in six times.
+DRAWN = 20
+DRAWN_ROWS = 6
+#: Accuracy of quantiles, of the best start (exact for groups of up to so many rows) and of all.
+RANKS = 10_000
+FIRST_RANKS = 500
 #: The share of a group that a concentration step keeps.
 KEEP = 0.75
-#: Least standard deviation of each rate, as transformed, against groups whose scatter is zero.
-#: Where all others have none, a share of sin(5 * floor)^2 rejects alone: 9 % symbols, 23 %
-#: repeated lines or words, well inside what the base rules leave.
-FLOORS = (0.06, 0.06, 0.10, 0.10)
-#: Squared distance beyond which a document is rejected: far in the tail of chi-square with 4 degrees.
+#: Least standard deviation of each rate, as transformed: that of the rate itself in a text of 50
+#: words, the shortest that passes the base rules. A share of n trials, transformed by the arcsine
+#: of its root, has the deviation 1 / (2 sqrt(n)): 50 words for the word length and the symbols, 25
+#: lines of two words, 17 windows of three words.
+FLOORS = (0.07, 0.07, 0.10, 0.12)
+#: Squared distance beyond which a document is rejected: 0.005 % of a normal group lie beyond it
+#: (chi-square with 4 degrees of freedom).
 CUTOFF = 25.0
 #: The median of chi-square with 4 degrees of freedom.
 CHI_MEDIAN = 3.3567
@@ -47,12 +66,18 @@ def repeat_words(words: Column) -> Column:
         gaps = F.transform(places, lambda p, j: F.when(j > 0, F.least(p - places[F.greatest(j - 1, F.lit(0))], F.lit(3))).otherwise(F.lit(3)))
         return F.aggregate(gaps, F.lit(0), lambda n, g: n + g)
 
+    def same(x: Column, y: Column) -> Column:
+        equal = x["h"] == y["h"]
+        for k in range(3):  # words are looked at only where the numbers agree
+            equal = equal & (words[x["i"] + k] == words[y["i"] + k])
+        return equal
+
     def covered(windows: Column) -> Column:
         ranked = F.sort_array(F.transform(windows, lambda h, i: F.struct(h.alias("h"), i.alias("i"))))
 
         def of(ranked: Column) -> Column:
             last = F.size(ranked) - 1
-            twin = F.filter(ranked, lambda x, j: (x["h"] == ranked[F.greatest(j - 1, F.lit(0))]["h"]) & (j > 0) | (x["h"] == ranked[F.least(j + 1, last)]["h"]) & (j < last))
+            twin = F.filter(ranked, lambda x, j: (j > 0) & same(x, ranked[F.greatest(j - 1, F.lit(0))]) | (j < last) & same(x, ranked[F.least(j + 1, last)]))
             return _let(F.sort_array(F.transform(twin, lambda x: x["i"])), stretch)
 
         return _let(ranked, of)
@@ -107,7 +132,7 @@ def _grouped(stats: DataFrame) -> DataFrame:
     chosen = counts.join(few, "wide", "left").select(
         "narrow", F.when(F.col("n") >= SMALL, F.col("narrow")).when(F.col("n_few") >= SMALL, F.col("wide")).otherwise(F.lit("*")).alias("grp")
     )
-    return stats.join(chosen, "narrow", "left").drop("narrow", "wide")
+    return beside(stats, stage_table(chosen, "groups"), "narrow", "left").drop("narrow", "wide")
 
 
 def _with_factor(estimate: DataFrame) -> DataFrame:
@@ -134,29 +159,87 @@ def squared_distance() -> Column:
 
 def _scatter() -> list[Column]:
     """Centre and scatter of the rows at hand, the scatter with its floors."""
-    out = [F.avg(f"x{i}").alias(f"m{i}") for i in DIMS]
+    return [F.avg(f"x{i}").alias(f"m{i}") for i in DIMS] + _spread_of([f"x{i}" for i in DIMS])
+
+
+def _spread_of(names: list[str], scales: list[Column] | None = None) -> list[Column]:
+    """v00..v33: the covariances of four columns, scaled back, with the floors."""
+    out = []
     for i in DIMS:
-        out += [(F.covar_pop(f"x{i}", f"x{j}") + F.lit(FLOORS[i] ** 2 if i == j else 0.0)).alias(f"v{i}{j}") for j in range(i, 4)]
+        for j in range(i, 4):
+            v = F.covar_pop(names[i], names[j])
+            v = v * scales[i] * scales[j] if scales is not None else v
+            out.append((v + F.lit(FLOORS[i] ** 2 if i == j else 0.0)).alias(f"v{i}{j}"))
     return out
 
 
-def robust_estimates(points: DataFrame, steps: int = STEPS, keep: float = KEEP) -> DataFrame:
-    """(grp, m*, f*, scale): the concentrated estimates of each group of ``points``."""
-    middle = points.groupBy("grp").agg(*[F.percentile_approx(f"x{i}", 0.5, 2000).alias(f"m{i}") for i in DIMS])
-    spread = points.join(middle, "grp").groupBy("grp").agg(
-        *[F.first(f"m{i}").alias(f"m{i}") for i in DIMS],
-        *[(1.4826 * F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), 0.5, 2000)).alias(f"s{i}") for i in DIMS],
-    )
-    start = [(F.col(f"s{i}") ** 2 + F.lit(FLOORS[i] ** 2) if i == j else F.lit(0.0)).alias(f"v{i}{j}") for i in DIMS for j in range(i, 4)]
-    estimate = stage_table(_with_factor(spread.select("grp", *[f"m{i}" for i in DIMS], *start)), "mcd")
-    for _ in range(steps):
-        far = points.join(estimate, "grp").withColumn("d2", squared_distance()).select("grp", "d2", *[f"x{i}" for i in DIMS])
-        limit = far.groupBy("grp").agg(F.percentile_approx("d2", keep, 2000).alias("limit"))
-        near = far.join(limit, "grp").where(F.col("d2") <= F.col("limit"))
-        estimate = stage_table(_with_factor(near.groupBy("grp").agg(*_scatter())), "mcd")
-    far = points.join(estimate, "grp").withColumn("d2", squared_distance())
-    scale = far.groupBy("grp").agg(F.least(F.lit(1.0), F.lit(CHI_MEDIAN) / F.greatest(F.percentile_approx("d2", 0.5, 2000), F.lit(1e-9))).alias("scale"))
-    return estimate.join(scale, "grp")
+FACTOR = [f"f{i}{j}" for i in DIMS for j in range(i + 1)]
+ESTIMATE = [*[f"m{i}" for i in DIMS], *FACTOR]
+
+
+def _log_determinant() -> Column:
+    return sum((2 * F.log(f"f{i}{i}") for i in DIMS), F.lit(0.0))
+
+
+def starts(points: DataFrame) -> DataFrame:
+    """(grp, start, m*, f*): four first estimates of each group."""
+    middle = points.groupBy("grp").agg(*[F.percentile_approx(f"x{i}", 0.5, RANKS).alias(f"m{i}") for i in DIMS])
+    middle = stage_table(middle, "mcd")
+    spread = beside(points, middle, "grp").groupBy("grp").agg(*[(1.4826 * F.percentile_approx(F.abs(F.col(f"x{i}") - F.col(f"m{i}")), 0.5, RANKS)).alias(f"s{i}") for i in DIMS])
+    scales = [F.sqrt(F.col(f"s{i}") ** 2 + F.lit(FLOORS[i] ** 2)).alias(f"s{i}") for i in DIMS]
+    middle = stage_table(middle.join(spread, "grp").select("grp", *[f"m{i}" for i in DIMS], *scales), "mcd")
+    z = [((F.col(f"x{i}") - F.col(f"m{i}")) / F.col(f"s{i}")).alias(f"z{i}") for i in DIMS]
+    scaled = beside(points, middle, "grp").select("grp", *[f"x{i}" for i in DIMS], *[f"m{i}" for i in DIMS], *[f"s{i}" for i in DIMS], *z)
+    scaled = scaled.withColumn("norm", F.sqrt(sum((F.col(f"z{i}") * F.col(f"z{i}") for i in DIMS), F.lit(0.0))))
+    norms = stage_table(scaled.groupBy("grp").agg(F.percentile_approx("norm", 0.5, RANKS).alias("half")), "mcd")
+    each = beside(scaled, norms, "grp").withColumns({
+        **{f"sign{i}": F.col(f"z{i}") / F.greatest(F.col("norm"), F.lit(1e-9)) for i in DIMS}, **{f"tanh{i}": F.tanh(f"z{i}") for i in DIMS},
+        **{f"near{i}": F.when(F.col("norm") <= F.col("half"), F.col(f"x{i}")) for i in DIMS},
+    })
+    own = [F.first(f"m{i}").alias(f"m{i}") for i in DIMS]
+    back = [F.first(f"s{i}") for i in DIMS]
+    plain = [(F.first(f"s{i}") ** 2 if i == j else F.lit(0.0)).alias(f"v{i}{j}") for i in DIMS for j in range(i, 4)]
+    kinds = [
+        [*own, *plain], [*[F.avg(f"near{i}").alias(f"m{i}") for i in DIMS], *_spread_of([f"near{i}" for i in DIMS])],
+        [*own, *_spread_of([f"sign{i}" for i in DIMS], back)], [*own, *_spread_of([f"tanh{i}" for i in DIMS], back)],
+    ]
+    found = each.groupBy("grp").agg(*[F.struct(*kind).alias(f"start{k}") for k, kind in enumerate(kinds)])
+    listed = found.select("grp", F.posexplode(F.array(*[f"start{k}" for k in range(len(kinds))])).alias("start", "e")).select("grp", "start", "e.*")
+    sizes = stage_table(points.groupBy("grp").agg(F.ceil(F.count(F.lit(1)) / DRAWN_ROWS).alias("nth")), "mcd")
+    hits = F.filter(F.sequence(F.lit(0), F.lit(DRAWN - 1)), lambda r: F.pmod(F.xxhash64(r, *[f"x{i}" for i in DIMS]), F.col("nth")) == 0)
+    drawn = beside(points, sizes, "grp").withColumn("start", F.explode(hits)).groupBy("grp", (F.col("start") + len(kinds)).alias("start")).agg(*_scatter())
+    every = listed.unionByName(drawn)
+    return stage_table(_with_factor(every).select("grp", "start", *ESTIMATE), "mcd")
+
+
+def concentrated(points: DataFrame, estimate: DataFrame, keep: float, ranks: int = RANKS) -> DataFrame:
+    """One step: the estimate of the share ``keep`` of the rows that lie nearest by ``estimate``, with
+    the logarithm of its determinant."""
+    far = beside(points, estimate, "grp").withColumn("d2", squared_distance())
+    limit = far.groupBy("grp", "start").agg(F.percentile_approx("d2", keep, ranks).alias("limit"))
+    bounded = stage_table(estimate.join(limit, ["grp", "start"]), "mcd")
+    near = beside(points, bounded, "grp").where(squared_distance() <= F.col("limit"))
+    found = _with_factor(near.groupBy("grp", "start").agg(*_scatter()))
+    return stage_table(found.select("grp", "start", *ESTIMATE, _log_determinant().alias("log_det")), "mcd")
+
+
+def robust_estimates(points: DataFrame, keep: float = KEEP) -> DataFrame:
+    """(grp, m*, f*, scale): the estimate of the least determinant found for each group."""
+    estimate = starts(points)
+    for _ in range(FIRST_STEPS):
+        estimate = concentrated(points, estimate.select("grp", "start", *ESTIMATE), keep, FIRST_RANKS)
+    row = F.struct("log_det", "start", *ESTIMATE)
+    best = stage_table(estimate.groupBy("grp").agg(F.min(row).alias("e")).select("grp", "e.*"), "mcd")
+    for _ in range(MOST_STEPS):
+        after = concentrated(points, best.select("grp", "start", *ESTIMATE), keep)
+        before = best.select("grp", F.col("log_det").alias("old"))
+        fallen = after.join(before, "grp").where(F.col("log_det") < F.col("old") - TOLERANCE).drop("old")
+        if not fallen.take(1):
+            break
+        best = stage_table(best.join(fallen.select("grp"), "grp", "left_anti").unionByName(fallen.select(best.columns)), "mcd")
+    far = beside(points, best, "grp").withColumn("d2", squared_distance())
+    scale = far.groupBy("grp").agg(F.least(F.lit(1.0), F.lit(CHI_MEDIAN) / F.greatest(F.percentile_approx("d2", 0.5, RANKS), F.lit(1e-9))).alias("scale"))
+    return stage_table(best.select("grp", *ESTIMATE).join(scale, "grp"), "mcd")
 
 
 def judge(docs: DataFrame, cutoff: float = CUTOFF, min_words: int = 50, **columns) -> DataFrame:
@@ -167,7 +250,7 @@ def judge(docs: DataFrame, cutoff: float = CUTOFF, min_words: int = 50, **column
     grouped = _grouped(stats.select("*", *[x.alias(f"x{i}") for i, x in enumerate(transformed())]))
     points = stage_table(grouped, "points")
     estimate = robust_estimates(points.where(~F.col("base_failed")).select("grp", *[f"x{i}" for i in DIMS]))
-    judged = points.join(estimate, "grp", "left").withColumn("distance", squared_distance() * F.col("scale"))
+    judged = beside(points, estimate, "grp", "left").withColumn("distance", squared_distance() * F.col("scale"))
     kept = ~F.col("base_failed") & F.coalesce(F.col("distance") <= F.lit(cutoff), F.lit(True))
     return judged.select(
         "doc_id", "lang", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"),
