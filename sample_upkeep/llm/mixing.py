@@ -8,7 +8,7 @@ words taken stay within about one document of the target.
 
 The position of a document in its source is found without gathering a source in one task: from
 the histogram of sizes (aggregated before the shuffle), and within one size, where that is
-frequent, from the counts of 256 slices of the digest.
+frequent, from the counts of slices of the digest, as many as keep a slice small.
 
 Defined cases: a null text has size 0; a null source is a source of its own, the last; rows that
 repeat each count; an empty table gives an empty result; other columns are ignored.
@@ -21,8 +21,8 @@ from pyspark.sql import functions as F
 
 from .common import WORD, stage_table
 
-#: Documents of one source and size beyond which their order is found by slices.
-FREQUENT = 2000
+#: Documents of one source and size beyond which their order is found by slices of about so many.
+FREQUENT = 256
 
 
 def words_of(text: Column) -> Column:
@@ -85,7 +85,7 @@ def mix_plan(
     targets = source_targets(histogram.groupBy("key").agg(F.sum(F.col("size") * F.col("alike")).alias("source_size")), weights, share, cap)
     before = Window.partitionBy("key").orderBy("size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     histogram = histogram.withColumn("start", F.sum("alike").over(before) - F.col("alike"))
-    placed = sized.join(histogram, ["key", "size"]).withColumn("slice", F.when(F.col("alike") > FREQUENT, F.substring("digest", 1, 2)).otherwise(F.lit("")))
+    placed = sized.join(histogram, ["key", "size"]).withColumn("slice", F.when(F.col("alike") > FREQUENT, F.expr(f"substring(digest, 1, CAST(ceil(log(16, alike / {FREQUENT})) AS INT))")).otherwise(F.lit("")))
     slices = placed.where(F.col("alike") > FREQUENT).groupBy("key", "size", "slice").agg(F.count(F.lit(1)).alias("in_slice"))
     earlier = Window.partitionBy("key", "size").orderBy("slice").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     slices = slices.select("key", "size", "slice", (F.sum("in_slice").over(earlier) - F.col("in_slice")).alias("ahead"))

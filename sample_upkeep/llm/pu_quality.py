@@ -5,10 +5,13 @@ of whole texts; bad labels are not used. With the logistic loss the unbiased ris
 
     prior * E_pos[loss(g)] + max(0, E_unl[loss(-g)] - prior * E_pos[loss(-g)]),
 
-the maximum being the non-negative part. Newton steps of several lengths are tried at once, each
-turn one aggregation over all rows (sums by task, then by term), and fitting ends where only a
-negative part below zero would lower the risk. The class prior is estimated from the scores of a
-first fit: over regions of high scores, the least ratio of the unlabelled to the positive share.
+the maximum being the non-negative part. For a linear score this clipped risk is the larger one of
+two convex functions, the first term and the unbiased risk: where the minimum of the unbiased risk
+has a negative part below zero, the clip acts, and the minimum lies where a mixture of both
+functions is least and the part is zero. That mixture is found by bisection, each minimum by Newton
+steps of several lengths tried at once; each turn is one aggregation over all rows (sums by task,
+then by term). The class prior is estimated from the scores of a first fit: over regions of high
+scores, the least ratio of the unlabelled to the positive share.
 
 All rows of the training folds take part, none is sampled. Labels, language, source and id are
 never inputs of a score.
@@ -36,6 +39,8 @@ START_PRIOR = 0.7
 RIDGE = 1e-4
 #: Lengths at which each Newton step is tried.
 STRIDES = (1.0, 0.6, 0.35, 0.2, 0.1, 0.04)
+#: A fall of the risk that ends the steps, and a negative part that counts as below zero.
+FALL = 1e-5
 NAMES = (
     "log_chars", "log_words", "word_length", "adjacent_repeats", "type_share", "type_power", "upper", "digit", "loud", "symbol",
     "stops", "lines", "repeated_lines", "top_word", "long_words", "wide", "other_marks",
@@ -125,54 +130,103 @@ class PUModel:
         self.centre, self.spread, self.weights, self.prior = centre, spread, weights, prior
 
     def margin(self, x: np.ndarray) -> np.ndarray:
-        return np.clip(_expanded(x, self.centre, self.spread) @ self.weights, -30, 30)
+        # row by row, so that equal rows have equal scores wherever they stand
+        return np.clip((_expanded(x, self.centre, self.spread) * self.weights).sum(1), -30, 30)
 
     def score(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-self.margin(x)))
 
 
-def _newton(train: DataFrame, model: PUModel, prior: float, steps: int) -> PUModel:
-    """Minimise the non-negative risk from the model's weights; ``train`` has x and pos (0/1).
+class Sums:
+    """Sums over all rows for one vector of weights, and what follows from them."""
 
-    One pass works out risk, gradient and curvature at several lengths of the last step; the best
-    of them is the start of the next. Lengths that make the negative part negative lose to those
-    that don't; if all do, fitting ends.
-    """
+    def __init__(self, raw: np.ndarray, d: int, prior: float):
+        n, n_pos = max(raw[0], 1), max(raw[1], 1)
+        loss, pos_loss, pos_gain = raw[2] / n, prior * raw[3] / n_pos, prior * raw[4] / n_pos
+        s, pos, pos_s = (raw[5 + i * d : 5 + (i + 1) * d] for i in range(3))
+        curves = raw[5 + 3 * d :].reshape(2, d, d)
+        #: E_unl[loss(-g)] - prior * E_pos[loss(-g)]
+        self.negative = loss - pos_loss
+        #: The first term, and the unbiased risk.
+        self.values = pos_gain, pos_gain + self.negative
+        self.slopes = prior * (pos_s - pos) / n_pos, s / n - prior * pos / n_pos
+        self.curves = prior * curves[1] / n_pos, curves[0] / n
+
+    @property
+    def risk(self) -> float:
+        return max(self.values)
+
+    def mixed(self, part: float) -> tuple[float, np.ndarray, np.ndarray]:
+        return tuple(part * a + (1 - part) * b for a, b in (self.values, self.slopes, self.curves))
+
+
+def sums_at(train: DataFrame, model: PUModel, weights: list[np.ndarray], prior: float) -> list[Sums]:
+    """One pass over ``train`` (x, pos) for several vectors of weights."""
     d = len(model.weights)
-    size = 5 + 2 * d + d * d
-    weights, step = model.weights, np.zeros(d)
+    size = 5 + 3 * d + 2 * d * d
+
+    def of(batch: pa.RecordBatch) -> np.ndarray:
+        f = _expanded(_rows(batch, "x"), model.centre, model.spread)
+        pos = batch.column("pos").to_numpy(zero_copy_only=False).astype(float)
+        out = []
+        for w in weights:
+            g = np.clip(f @ w, -30, 30)
+            s, loss = 1 / (1 + np.exp(-g)), np.logaddexp(0, g)  # the loss of calling a row bad
+            curve = s * (1 - s)
+            out += [
+                [len(g), pos.sum(), loss.sum(), (pos * loss).sum(), (pos * np.logaddexp(0, -g)).sum()], f.T @ s, f.T @ pos, f.T @ (s * pos),
+                ((f * curve[:, None]).T @ f).ravel(), ((f * (curve * pos)[:, None]).T @ f).ravel(),
+            ]
+        return np.concatenate(out)
+
+    return [Sums(raw, d, prior) for raw in _summed(train, of, size * len(weights)).reshape(len(weights), size)]
+
+
+def _ridge(d: int) -> np.ndarray:
     keep = np.full(d, RIDGE)
     keep[0] = 1e-6
-    best = math.inf
-    for turn in range(steps + 1):
-        tried = [weights - t * step for t in (STRIDES if turn else (0.0,))]
-
-        def of(batch: pa.RecordBatch, tried=tried) -> np.ndarray:
-            f = _expanded(_rows(batch, "x"), model.centre, model.spread)
-            pos = batch.column("pos").to_numpy(zero_copy_only=False).astype(float)
-            out = []
-            for w in tried:
-                g = np.clip(f @ w, -30, 30)
-                s, loss = 1 / (1 + np.exp(-g)), np.logaddexp(0, g)  # the loss of calling a row bad
-                out += [[len(g), pos.sum(), loss.sum(), (pos * loss).sum(), (pos * np.logaddexp(0, -g)).sum()], f.T @ s, f.T @ pos, ((f * (s * (1 - s))[:, None]).T @ f).ravel()]
-            return np.concatenate(out)
-
-        def risk(t: np.ndarray, w: np.ndarray) -> tuple[float, float]:
-            n, n_pos = max(t[0], 1), max(t[1], 1)
-            negative = t[2] / n - prior * t[3] / n_pos
-            positive = prior * t[4] / n_pos
-            return positive + max(0.0, negative) + w @ (keep * w) / 2, negative
-
-        sums = _summed(train, of, size * len(tried)).reshape(len(tried), size)
-        found = [(*risk(t, w), k) for k, (t, w) in enumerate(zip(sums, tried, strict=True))]
-        allowed = [x for x in found if x[1] >= 0] if turn else found
-        if not allowed or min(allowed)[0] > best - 1e-6:
+    return keep
+
+
+def _least(train: DataFrame, model: PUModel, prior: float, part: float, weights: np.ndarray, steps: int) -> tuple[np.ndarray, Sums]:
+    """Minimise ``part`` * first term + (1 - part) * unbiased risk + ridge by Newton steps."""
+    keep = _ridge(len(weights))
+
+    def value(s: Sums, w: np.ndarray) -> float:
+        return s.mixed(part)[0] + w @ (keep * w) / 2
+
+    now = sums_at(train, model, [weights], prior)[0]
+    for _ in range(steps):
+        _, slope, curve = now.mixed(part)
+        step = np.linalg.solve(curve + np.diag(keep + 1e-6), slope + keep * weights)
+        tried = [weights - t * step for t in STRIDES]
+        found = sums_at(train, model, tried, prior)
+        k = min(range(len(tried)), key=lambda i: value(found[i], tried[i]))
+        fallen = value(now, weights) - value(found[k], tried[k])
+        if fallen > 0:
+            weights, now = tried[k], found[k]
+        if fallen < FALL:
             break
-        best, _, k = min(allowed)
-        weights, t = tried[k], sums[k]
-        n, n_pos = max(t[0], 1), max(t[1], 1)
-        gradient = t[5 : 5 + d] / n - prior * t[5 + d : 5 + 2 * d] / n_pos + keep * weights
-        step = np.linalg.solve(t[5 + 2 * d :].reshape(d, d) / n + np.diag(keep + 1e-6), gradient)
+    return weights, now
+
+
+def minimise(train: DataFrame, model: PUModel, prior: float, steps: int = 14, turns: int = 8) -> PUModel:
+    """The weights of the least clipped risk, from the model's weights."""
+    weights, now = _least(train, model, prior, 0.0, model.weights, steps)
+    if now.negative < -FALL:  # the clip acts
+        low, high, inside, best = 0.0, 1.0, np.zeros_like(weights), (math.inf, weights)
+        for _ in range(turns):
+            part = (low + high) / 2
+            # from weights whose negative part is not below zero: beyond it the risk is flat and far away
+            weights, now = _least(train, model, prior, part, inside, steps)
+            best = min(best, (now.risk + weights @ (_ridge(len(weights)) * weights) / 2, weights), key=lambda x: x[0])
+            if now.negative < 0:
+                low = part
+            else:
+                high, inside = part, weights
+            if abs(now.negative) < 1e-3:
+                break
+        weights = best[1]
     return PUModel(model.centre, model.spread, weights, prior)
 
 
@@ -196,7 +250,7 @@ def estimate_prior(train: DataFrame, model: PUModel, least_mass: float = 0.5) ->
     return float(np.clip(ratios.min(), 0.02, 0.98))
 
 
-def fit(train: DataFrame, first_steps: int = 5, steps: int = 14) -> PUModel:
+def fit(train: DataFrame, first_steps: int = 5) -> PUModel:
     """Fit on (x, pos): pos is 1 for trusted positives, all rows are the unlabelled text."""
     k = len(NAMES)
 
@@ -213,8 +267,9 @@ def fit(train: DataFrame, first_steps: int = 5, steps: int = 14) -> PUModel:
     model = PUModel(centre, spread, start, START_PRIOR)
     if not train.where("pos = 1").take(1):
         return model
-    model = _newton(train, model, START_PRIOR, first_steps)
-    return _newton(train, model, estimate_prior(train, model), steps)
+    weights, _ = _least(train, model, START_PRIOR, 0.0, start, first_steps)
+    model = PUModel(centre, spread, weights, START_PRIOR)
+    return minimise(train, model, estimate_prior(train, model))
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, folds: int = 5, threshold: float = 0.3, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

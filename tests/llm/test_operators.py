@@ -568,11 +568,12 @@ def test_markov_recursions():
     rng = np.random.default_rng(3)
     emit = rng.random((7, 3))
     model = hmm.Model(np.array([0.5, 0.3, 0.2]), rng.dirichlet(np.ones(3), 3), emit / emit.sum(0))
-    docs = [rng.integers(0, 7, n).astype(np.uint16) for n in (1, 40, 3, 3, 17)]
+    docs = [rng.integers(0, 7, n).astype(np.uint32) for n in (1, 40, 3, 3, 17)]
     packed = hmm.Packed(docs)
     assert packed.forward(model, False)[0] == pytest.approx([brute_forward(model, d) for d in docs])
-    start, moves, emits = packed.expected(model)
-    assert start.sum() == pytest.approx(5, rel=1e-4) and moves.sum() == pytest.approx(64 - 5, rel=1e-4) and emits.sum() == pytest.approx(64, rel=1e-4)
+    start, moves, gammas, likelihood = packed.expected(model)
+    assert likelihood == pytest.approx(sum(brute_forward(model, d) for d in docs))
+    assert start.sum() == pytest.approx(5, rel=1e-4) and moves.sum() == pytest.approx(64 - 5, rel=1e-4) and gammas.sum() == pytest.approx(64, rel=1e-4)
     # expected emissions by enumeration of one short document
     short = docs[2]
     weights = np.zeros((7, 3))
@@ -582,7 +583,70 @@ def test_markov_recursions():
         total += p
         for i, s in zip(short, path, strict=True):
             weights[i, s] += p
-    assert hmm.Packed([short]).expected(model)[2] == pytest.approx(weights / total, rel=1e-4, abs=1e-6)
+    one = hmm.Packed([short])
+    assert hmm.emissions(one.ids, one.expected(model)[2], 7) == pytest.approx(weights / total, rel=1e-4, abs=1e-6)
+
+
+def topical(n, seed):
+    """Texts of two topics, with words that occur in one or two texts only."""
+    rng = random.Random(seed)
+    topics = [[f"{t}{i}" for i in range(60)] for t in "ab"]
+    out = []
+    for i in range(n):
+        own = topics[i % 2]
+        out.append((i, " ".join(rng.choice(own) if rng.random() < 0.8 else f"r{rng.randrange(3 * n)}" for _ in range(60))))
+    return out
+
+
+def test_passes_raise_the_likelihood(spark):
+    table = spark.createDataFrame(topical(120, 1), "doc_id long, text string")
+    counts = hmm.word_counts(table.select("text"))
+    vocabulary, _ = hmm.make_vocabulary(counts, 200, 100)
+    context = spark.sparkContext
+    coded = hmm.encode_documents(table, context.broadcast(vocabulary), "doc_id", "text", 5, 9).cache()
+    both, n = hmm.co_occurrence(coded, 40)
+    texts = [set(t.split()) for _, t in topical(120, 1)]
+    words = [w.decode() for w in list(vocabulary.index)[:40]]
+    assert n == 120 and all(both[i, j] == sum(words[i] in t and words[j] in t for t in texts) for i in range(5) for j in range(40) if "\n" not in (words[i], words[j]))
+    model = hmm.start_model(vocabulary, both, n, 3)
+    seen = []
+    for _ in range(5):
+        found, likelihood = hmm.expected_counts(coded, context.broadcast(model), vocabulary.classes, 3)
+        model = hmm.next_model(vocabulary, found, 3)
+        seen.append(likelihood)
+    assert all(b > a - 0.5 for a, b in zip(seen, seen[1:], strict=False)) and seen[-1] > seen[0]
+
+
+def test_scores_against_one_process(spark):
+    """The whole score, words beyond the dictionary included, by a plain forward recursion."""
+    rows = topical(80, 2)
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    options = {"dictionary": 60, "classes": 30, "passes": 2, "states": 3}
+    got = {r.doc_id: r for r in hmm.score_documents(table, **options).collect()}
+    held = {i: zlib.crc32(str(i).encode()) % 5 == 1 for i, _ in rows}
+    tokens = {i: [w.decode() for w in hmm.tokens(t)] for i, t in rows}
+    train = table.where(hmm.crc_mod("doc_id", 5) != 1)
+    vocabulary, _ = hmm.make_vocabulary(hmm.word_counts(train.select("text")), 60, 30)
+    coded = hmm.encode_documents(table, spark.sparkContext.broadcast(vocabulary), "doc_id", "text", 5, 1).where("NOT held_out").cache()
+    model = hmm.fit(coded, vocabulary, 3, 2)
+    # expected counts of every word, document by document
+    sums = defaultdict(lambda: np.zeros(3))
+    for i, own in tokens.items():
+        if not held[i]:
+            ids = np.array([min(vocabulary.index.get(w.encode(), 10**6), vocabulary.classes) for w in own], np.uint32)
+            for w, g in zip(own, hmm.Packed([ids]).expected(model)[2], strict=True):
+                sums[w] += g
+    mass = sum(sums.values())
+    prior = 0.5 * mass / mass.sum()
+    whole = mass + prior * (len(sums) + 1)
+    for i, own in tokens.items():
+        emit = np.stack([(sums.get(w, np.zeros(3)) + prior) / whole for w in own])
+        want = brute_forward(hmm.Model(model.start, model.move, emit), list(range(len(own))))
+        assert got[i].score == pytest.approx(want, abs=2e-3), i
+    gain = sum(got[i].score - got[i].base_score for i in held if held[i])
+    assert gain > 0  # topics help on texts that were not learned from
+    # all words of a state, and the unknown one, share probability one
+    assert (sum((s + prior) / whole for s in sums.values()) + prior / whole) == pytest.approx(np.ones(3))
 
 
 @pytest.mark.parametrize("options", [{}, {"dictionary": 40, "classes": 20}])
@@ -600,6 +664,64 @@ def test_language_model(docs, rows, none, options):
         assert hmm.score_documents(none).count() == 0
 
 
+def test_clipped_risk(spark):
+    """Sums against a plain computation, slopes against differences, and no lower risk nearby."""
+    rng = np.random.default_rng(5)
+    k = len(pu_quality.NAMES)
+    x = rng.normal(0, 1, (400, k))
+    good = x[:, 0] + 0.5 * x[:, 1] > -0.3
+    pos = good & (rng.random(400) < 0.5)
+    train = spark.createDataFrame([(list(map(float, r)), int(p)) for r, p in zip(x, pos, strict=True)], "x array<double>, pos int").cache()
+    model = pu_quality.PUModel(x.mean(0), x.std(0), np.zeros(1 + 2 * k), 0.7)
+    f = pu_quality._expanded(x, model.centre, model.spread)
+
+    def parts(w, prior):
+        g = np.clip(f @ w, -30, 30)
+        first = prior * np.logaddexp(0, -g[pos]).mean()
+        return first, np.logaddexp(0, g).mean() - prior * np.logaddexp(0, g[pos]).mean()
+
+    w = rng.normal(0, 0.3, 1 + 2 * k)
+    s = pu_quality.sums_at(train, model, [w], 0.6)[0]
+    first, negative = parts(w, 0.6)
+    assert s.values == pytest.approx((first, first + negative)) and s.negative == pytest.approx(negative)
+    for j in (0, 3, 20):
+        e = np.zeros(len(w))
+        e[j] = 1e-5
+        up, down = parts(w + e, 0.6), parts(w - e, 0.6)
+        assert s.slopes[0][j] == pytest.approx((up[0] - down[0]) / 2e-5, abs=1e-6)
+        assert s.slopes[1][j] == pytest.approx((sum(up) - sum(down)) / 2e-5, abs=1e-6)
+    keep = pu_quality._ridge(len(w))
+    acted = []
+    for prior in (0.4, 0.95):
+
+        def risk(v, prior=prior):
+            first, negative = parts(v, prior)
+            return first + max(0.0, negative) + v @ (keep * v) / 2
+
+        found = pu_quality.minimise(train, model, prior).weights
+        acted.append(parts(found, prior)[1] < 0.01)
+        least = risk(found)
+        for size in (0.3, 0.05, 0.01):
+            assert all(risk(found + rng.normal(0, size, len(found))) > least - 2e-3 for _ in range(300))
+    assert acted[1]  # with so large a prior the clip acts: the negative part is held at zero
+
+
+def test_prior_and_repeated_rows(spark):
+    rng = np.random.default_rng(6)
+    k = len(pu_quality.NAMES)
+    good, bad = rng.normal(1.5, 1, (3000, k)), rng.normal(-1.5, 1, (1000, k))
+    x, pos = np.concatenate([good, bad]), np.arange(4000) < 1000
+    train = spark.createDataFrame([(list(map(float, r)), int(p)) for r, p in zip(x, pos, strict=True)], "x array<double>, pos int")
+    model = pu_quality.fit(train)
+    assert abs(model.prior - 0.75) < 0.1
+    texts = [(i, t) for i, t in enumerate(["good words in a row. " * 9, "x" * 200_000, "", "a a a a", "good words in a row. " * 9])]
+    table = spark.createDataFrame([*texts, *texts], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(3)], "doc_id long, quality int, toxic int")
+    got = pu_quality.score_documents(table, labels).toPandas()
+    assert len(got) == 10 and (got.groupby("doc_id").score.nunique() == 1).all()  # repeated rows alike
+    assert got[got.doc_id == 0].score.iloc[0] == got[got.doc_id == 4].score.iloc[0]  # ties
+
+
 def test_quality_learns_from_positives(spark, docs, none):
     rng = random.Random(3)
     good = [" ".join(rng.choices(["alpha", "beta", "gamma", "delta", "the", "of"], k=60)) + "." for _ in range(300)]
