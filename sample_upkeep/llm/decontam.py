@@ -5,9 +5,10 @@ rolling hash of their words' numbers. A document is cut into words, the words in
 in the benchmark), and only where a whole window of known words stands is its hash looked up; a
 hit is verified on the words themselves.
 
-The hash set is broadcast in blocks of at most ``block_chars`` characters of benchmark text. A
-larger benchmark is scanned for block by block in one pass: the rows go through one map for each
-block and carry what was found, so nothing is shuffled or joined.
+The hash set is broadcast in blocks of about ``block_chars`` characters of benchmark text. A
+larger benchmark is scanned for block by block: the rows go through one map for each block and
+carry what was found, so nothing is shuffled or joined. After ``CHAINED`` maps they are written,
+so that a task never holds the sets of more blocks than that, however large the benchmark is.
 
 Defined cases: null text or item text has no words; an item without words has no window; an item
 with a null id is named ``null``; repeated items count once by id; an empty benchmark hits nothing;
@@ -26,8 +27,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Characters of benchmark text in one broadcast set: some hundreds of MB in a worker at most.
-BLOCK_CHARS = 2_000_000
+from .common import stage_table
+
+#: Characters of benchmark text in one broadcast set: under 100 MB in a worker.
+BLOCK_CHARS = 8_000_000
+#: Sets that a task holds at once.
+CHAINED = 3
 
 #: Lower-cases A-Z, leaves 0-9, a-z and all bytes of letters beyond ASCII, and blanks the rest.
 _TABLE = bytes(b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256))
@@ -39,23 +44,43 @@ def words(text: str | None) -> list[bytes]:
 
 
 class WindowSet:
-    """The windows of some items, ready to be scanned for."""
+    """The windows of some items, ready to be scanned for: arrays of about 30 bytes for each window.
+
+    For each window length ``n``, the distinct windows stand in the order of their hashes; ``first``
+    is where one of each begins in ``text``, and ``owners[ends[i]:ends[i + 1]]`` are its items.
+    """
 
     def __init__(self, items: list[tuple[str, str | None]], size: int):
         self.numbers: dict[bytes, int] = {}
-        self.owners: dict[int, dict[bytes, set[str]]] = {}
-        for name, text in items:
-            ids = np.array([self.numbers.setdefault(w, len(self.numbers) + 1) for w in words(text)], np.int32)
-            n = min(size, len(ids))
-            for i in range(len(ids) - n + 1 if n else 0):
-                self.owners.setdefault(n, {}).setdefault(ids[i : i + n].tobytes(), set()).add(name)
-        self.hashes = {n: np.unique(self._rolled(np.frombuffer(b"".join(found), np.int32).reshape(-1, n).T)) for n, found in self.owners.items()}
+        self.names = [name for name, _ in items]
+        ids = [np.array([self.numbers.setdefault(w, len(self.numbers) + 1) for w in words(text)], np.int32) for _, text in items]
+        lengths = np.array([len(i) for i in ids], np.int64)
+        offsets = np.cumsum(lengths) - lengths
+        self.text = np.concatenate([np.empty(0, np.int32), *ids])
+        widths = np.minimum(lengths, size)
+        self.windows = {}
+        for n in np.unique(widths[widths > 0]).tolist():
+            own = np.flatnonzero(widths == n)
+            counts = lengths[own] - n + 1
+            owners = np.repeat(own, counts).astype(np.int32)
+            starts = np.arange(counts.sum()) + np.repeat(offsets[own] - np.cumsum(counts) + counts, counts)
+            hashes = self._rolled(self.text, starts, n)
+            # words settle the order of windows whose hashes agree
+            order = np.lexsort([*(self.text[starts + i] for i in range(n)), hashes])
+            owners, starts, hashes = owners[order], starts[order], hashes[order]
+            new = np.ones(len(starts), bool)
+            new[1:] = hashes[1:] != hashes[:-1]
+            for i in range(n):
+                new[1:] |= self.text[starts[1:] + i] != self.text[starts[:-1] + i]
+            heads = np.flatnonzero(new)
+            deepest = int(np.unique(hashes[heads], return_counts=True)[1].max())
+            self.windows[n] = hashes[heads], starts[heads], np.append(heads, len(starts)), owners, deepest
 
     @staticmethod
-    def _rolled(columns) -> np.ndarray:
-        out = np.uint64(0)
-        for column in columns:
-            out = out * _PRIME + column.astype(np.uint64)
+    def _rolled(ids: np.ndarray, starts: np.ndarray, n: int) -> np.ndarray:
+        out = np.zeros(len(starts), np.uint64)
+        for i in range(n):
+            out = out * _PRIME + ids[starts + i].astype(np.uint64)
         return out
 
     def scan(self, tokens: list[bytes]) -> tuple[np.ndarray | None, set[str]]:
@@ -63,18 +88,27 @@ class WindowSet:
         ids = np.fromiter(map(self.numbers.get, tokens, repeat(0)), np.int32, len(tokens))
         known = np.concatenate(([0], np.cumsum(ids > 0)))
         hit, names = None, set()
-        for n, table in self.hashes.items():
+        for n, (hashes, first, ends, owners, deepest) in self.windows.items():
             starts = np.flatnonzero(known[n:] - known[:-n] == n) if len(ids) >= n else ()
             if not len(starts):
                 continue
-            rolled = self._rolled([ids[starts + i] for i in range(n)])
-            place = np.searchsorted(table, rolled)
-            place[place == len(table)] = 0
-            for i in starts[table[place] == rolled].tolist():
-                if found := self.owners[n].get(ids[i : i + n].tobytes()):
+            rolled = self._rolled(ids, starts, n)
+            place = np.searchsorted(hashes, rolled)
+            for _ in range(deepest):
+                inside = place < len(hashes)
+                inside[inside] = hashes[place[inside]] == rolled[inside]
+                starts, rolled, place = starts[inside], rolled[inside], place[inside]
+                if not len(starts):
+                    break
+                same = np.ones(len(starts), bool)
+                for i in range(n):
+                    same &= self.text[first[place] + i] == ids[starts + i]
+                if same.any():
                     hit = np.zeros(len(ids), bool) if hit is None else hit
-                    hit[i : i + n] = True
-                    names |= found
+                    hit[(starts[same][:, None] + np.arange(n)).ravel()] = True
+                    for k in np.unique(place[same]).tolist():
+                        names.update(self.names[o] for o in owners[ends[k] : ends[k + 1]].tolist())
+                place = place + 1
         return hit, names
 
 
@@ -96,7 +130,9 @@ def scan_documents(docs: DataFrame, bench: DataFrame, size: int = 10, doc_id: st
         F.array().cast("array<array<bigint>>").alias("hits"), F.array().cast("array<string>").alias("items"),
     )
     shape = f"doc_id {kind}, text string, n_words bigint, hits array<array<bigint>>, items array<string>"
-    for block in item_blocks(bench, item_id, item_text, block_chars):
+    for k, block in enumerate(item_blocks(bench, item_id, item_text, block_chars)):
+        if k and k % CHAINED == 0:
+            out = stage_table(out, "scanned")
         out = out.mapInArrow(_scanner(spark.sparkContext.broadcast(WindowSet(block, size))), shape)
     return out
 
