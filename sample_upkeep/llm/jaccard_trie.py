@@ -12,10 +12,11 @@ similarity is at least ``percent`` / 100.
    prefix, and sets that link share a token of both prefixes. A token that only one set has links
    nothing, so most sets drop out here.
 3. Sets that share prefix tokens, directly or through others, form blocks. Each block's sets are
-   fetched once; a task stores them in a prefix tree, frequent tokens first, and walks it for each
-   set: the overlap of a shared path is worked out once for all sets below, and a subtree is left
-   as soon as the tokens that remain cannot make up what is missing. Every link is given, with its
-   overlap.
+   fetched once, with the global counts of its tokens; a task stores the sets in a prefix tree in
+   the reverse of the global order, frequent tokens first (those without a count last, by number),
+   and walks it for each set: the overlap of a shared path is worked out once for all sets below,
+   and a subtree is left as soon as the tokens that remain cannot make up what is missing. Every
+   link is given, with its overlap.
 4. A block too large for a task is dealt to tiles. Tiles are joined within themselves; a set goes
    to another tile only if it shares a prefix token with a set there.
 5. Components are those of all links. Links between equal sets are those of the members of a class.
@@ -39,9 +40,9 @@ from .common import stage_table
 from .components import connected_components
 
 #: Sets of up to so many shingles are joined with each other over all their tokens; larger ones, and
-#: those that may link with them, over the counted part. Tokens of the first kind are marked.
+#: those that may link with them, over the counted part. Prefix tokens of the first kind are marked.
 SMALL = 160
-SMALL_MARK = np.uint64(0xA5A5A5A5A5A5A5A5)
+SMALL_MARK = 0x25A5A5A5A5A5A5A5
 #: Shingles, and sets, that a task joins at once.
 TILE_SHINGLES = 400_000
 TILE_SETS = 2_000
@@ -123,7 +124,7 @@ def set_table(docs: DataFrame, n: int, percent: int, doc_id: str, text: str) ->
                 a, b = digest(own)
                 d1.append(a)
                 d2.append(b)
-                small.append(own ^ SMALL_MARK if len(own) <= SMALL else own[:0])
+                small.append(own if len(own) <= SMALL else own[:0])
                 large.append(own[: max(k, prefix_size(len(own), percent))] if 100 * len(own) > percent * SMALL else own[:0])
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array(sizes, pa.int32()), pa.array(counted, pa.int32()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), _lists(small), _lists(large)],
@@ -198,10 +199,13 @@ class Trie:
                         yield i, overlap
 
 
-def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], percent: int) -> list[tuple[int, int, int]]:
+def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], percent: int, known: tuple[np.ndarray, np.ndarray] | None = None) -> list[tuple[int, int, int]]:
     """Every link (a, b, overlap): of each probe with each set that is none or, without any probe,
-    of the sets with each other."""
+    of the sets with each other. ``known``: tokens and their counts over all sets (none: over these)."""
     tokens, at, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    if known is not None:
+        counts = np.zeros(len(tokens), np.int64)
+        counts[np.searchsorted(tokens, known[0])] = known[1]
     rank = np.empty(len(tokens), np.int32)
     rank[np.lexsort((tokens, -counts))] = np.arange(len(tokens))
     ends = np.cumsum([len(s) for s in sets])[:-1]
@@ -220,13 +224,18 @@ def join_task(names: list[int], sets: list[np.ndarray], roots: list[int], probes
 
 
 def _run_tasks(rows: DataFrame, percent: int) -> DataFrame:
-    """(block, r, t, cls, probe, ids) to links (a, b, overlap), a below b: one task for each (block, r, t)."""
+    """(block, r, t, cls, probe, ids, toks, often) to links (a, b, overlap), a below b: one task for
+    each (block, r, t)."""
 
     def run(pdf):
         import pandas as pd
 
         sets = [np.frombuffer(b, np.uint64) for b in pdf["ids"]]
-        links = link_task(pdf["cls"].tolist(), sets, pdf["probe"].tolist(), percent) if len(sets) > 1 else []
+        if len(sets) > 1:
+            known = tuple(np.concatenate([np.empty(0, np.int64), *pdf[c].dropna()]).astype(np.int64) for c in ("toks", "often"))
+            links = link_task(pdf["cls"].tolist(), sets, pdf["probe"].tolist(), percent, (known[0].view(np.uint64), known[1]))
+        else:
+            links = []
         found = np.array(links, np.int64).reshape(-1, 3)
         return pd.DataFrame({"a": found[:, :2].min(1), "b": found[:, :2].max(1), "overlap": found[:, 2]})
 
@@ -237,52 +246,67 @@ def _parts(size: str):
     return F.greatest(F.ceil(F.sum(size) / TILE_SHINGLES), F.ceil(F.count(F.lit(1)) / TILE_SETS)).cast("int")
 
 
-def class_links(blocks: DataFrame, prefixes: DataFrame, percent: int) -> DataFrame:
-    """(block, cls, size, ids) and (cls, tok) to all links (a, b, overlap)."""
+def class_links(blocks: DataFrame, own: DataFrame, percent: int) -> DataFrame:
+    """(block, cls, size, ids) and (cls, prefix, toks, often) to all links (a, b, overlap)."""
     tile = F.pmod(F.xxhash64("cls"), F.col("tiles")).cast("int")
-    sets = stage_table(blocks.join(blocks.groupBy("block").agg(_parts("size").alias("tiles")), "block").withColumn("t", tile), "sets")
-    rows = sets.select("block", F.lit(0).alias("r"), "t", "cls", F.lit(False).alias("probe"), "ids")
+    sets = blocks.join(blocks.groupBy("block").agg(_parts("size").alias("tiles")), "block").withColumn("t", tile)
+    sets = stage_table(sets.join(own.select("cls", "toks", "often"), "cls", "left"), "sets")
+    data = ["ids", "toks", "often"]
+    rows = sets.select("block", F.lit(0).alias("r"), "t", "cls", F.lit(False).alias("probe"), *data)
     large = sets.where(F.col("tiles") > 1)
     if not large.take(1):
         return _run_tasks(rows, percent)
     # a set visits the later tiles that hold one of its prefix tokens, in parts of a tile's size
-    own = prefixes.join(large.select("block", "cls", "size", "t"), "cls")
-    there = own.select("tok", F.col("t").alias("to")).distinct()
-    visits = own.join(there, "tok").where(F.col("to") > F.col("t")).select("block", "cls", "size", F.col("to").alias("t")).distinct()
+    places = own.select("cls", F.explode("prefix").alias("tok")).join(large.select("block", "cls", "size", "t"), "cls")
+    there = places.select("tok", F.col("t").alias("to")).distinct()
+    visits = places.join(there, "tok").where(F.col("to") > F.col("t")).select("block", "cls", "size", F.col("to").alias("t")).distinct()
     visits = stage_table(visits, "visits")
     parts = visits.groupBy("block", "t").agg(_parts("size").alias("parts"))
     part = (F.pmod(F.xxhash64("cls", F.lit(1)), F.col("parts")) + 1).cast("int")
     visits = visits.join(parts, ["block", "t"]).select("block", part.alias("r"), "t", "cls")
-    hosts = visits.select("block", "r", "t").distinct().join(large.select("block", "t", "cls", "ids"), ["block", "t"])
-    guests = visits.join(large.select("cls", "ids"), "cls")
+    hosts = visits.select("block", "r", "t").distinct().join(large.select("block", "t", "cls", *data), ["block", "t"])
+    guests = visits.join(large.select("cls", *data), "cls")
     for more, probe in ((hosts, False), (guests, True)):
-        rows = rows.union(more.select("block", "r", "t", "cls", F.lit(probe).alias("probe"), "ids"))
+        rows = rows.union(more.select("block", "r", "t", "cls", F.lit(probe).alias("probe"), *data))
     return _run_tasks(rows, percent)
 
 
+def _counted(tokens: DataFrame) -> DataFrame:
+    """(tok, all, ...) with the sets that hold the token, of either kind: those that no two sets of a kind share go."""
+    counts = tokens.groupBy("tok").agg(F.count_if("all").alias("c_all"), F.count_if(~F.col("all")).alias("c_part")).where((F.col("c_all") > 1) | (F.col("c_part") > 1))
+    return tokens.join(counts, "tok")
+
+
 def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> tuple[DataFrame, DataFrame]:
-    """(node, root): classes that may link, and the block that holds them; (cls, tok): their prefixes."""
+    """(node, root): classes that may link, and the block that holds them; (cls, prefix, toks, often):
+    their prefix tokens, and their tokens with the classes that hold each, of all classes."""
     kinds = F.array(F.struct(F.lit(True).alias("all"), F.col("small").alias("t")), F.struct(F.lit(False).alias("all"), F.col("large").alias("t")))
     flat = table.select("row", F.inline(kinds)).select("row", "all", F.explode("t").alias("tok"))
-    often = flat.groupBy("tok").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
-    shared = stage_table(flat.join(often, "tok").select("tok", "row", "all"), "shared")
+    shared = stage_table(_counted(flat).select("tok", "row", "all"), "shared")
     # of each class one document stays, and its tokens are counted once
-    shared = shared.join(classes.select("row", "cls", "size", "counted"), "row").drop("row")
-    often = shared.groupBy("tok").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
-    shared = shared.join(often, "tok")
-    low = F.col("all") | (F.col("tok") >= 0) & (F.col("tok") < counted_below(percent))
-    own = shared.groupBy("cls", "all").agg(
-        F.first("size").alias("size"), F.first(F.when(F.col("all"), F.col("size")).otherwise(F.col("counted"))).alias("counted"),
-        F.collect_list(F.when(low, F.struct("c", "tok"))).alias("first"), F.collect_list(F.when(~low, F.col("tok"))).alias("later"),
+    shared = _counted(shared.join(classes.select("row", "cls", "size", "counted"), "row").drop("row"))
+    small, part = F.col("all") & (F.col("c_all") > 1), ~F.col("all") & (F.col("c_part") > 1)
+    low = (F.col("tok") >= 0) & (F.col("tok") < counted_below(percent))
+    own = shared.groupBy("cls").agg(
+        F.first("size").alias("size"), F.first("counted").alias("counted"),
+        F.collect_list(F.when(small, F.struct(F.col("c_all").alias("c"), "tok"))).alias("first_all"),
+        F.collect_list(F.when(part & low, F.struct(F.col("c_part").alias("c"), "tok"))).alias("first_part"),
+        F.collect_list(F.when(part & ~low, F.col("tok"))).alias("later"),
+        F.collect_list("tok").alias("toks"), F.collect_list(F.col("c_all") + F.col("c_part")).alias("often"),
     )
     prefix = F.col("size") - F.ceil(F.lit(percent) * F.col("size") / 100).cast("int") + 1
-    room = prefix - (F.col("counted") - F.size("first"))
-    kept = F.slice(F.transform(F.sort_array("first"), lambda x: x["tok"]), F.lit(1), F.greatest(room, F.lit(0)))
+
+    def kept(first: str, counted: str):
+        room = prefix - (F.col(counted) - F.size(first))
+        return F.slice(F.transform(F.sort_array(first), lambda x: x["tok"]), F.lit(1), F.greatest(room, F.lit(0)))
+
+    marked = F.transform(kept("first_all", "size"), lambda x: x.bitwiseXOR(F.lit(SMALL_MARK)))
     # tokens of the upper range belong to a prefix only if the counted ones do not fill it
-    own = own.select("cls", F.explode(F.concat(kept, F.when(F.col("counted") < prefix, F.col("later")).otherwise(F.array().cast("array<bigint>")))).alias("tok"))
-    own = stage_table(own, "prefixes")
-    hubs = own.groupBy("tok").agg(F.min("cls").alias("hub"), F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
-    return connected_components(own.join(hubs, "tok").select(F.col("cls").alias("a"), F.col("hub").alias("b"))), own
+    later = F.when(F.col("counted") < prefix, F.col("later")).otherwise(F.array().cast("array<bigint>"))
+    own = stage_table(own.select("cls", F.concat(marked, kept("first_part", "counted"), later).alias("prefix"), "toks", "often"), "prefixes")
+    tokens = own.select("cls", F.explode("prefix").alias("tok"))
+    hubs = tokens.groupBy("tok").agg(F.min("cls").alias("hub"), F.count(F.lit(1)).alias("c")).where(F.col("c") > 1)
+    return connected_components(tokens.join(hubs, "tok").select(F.col("cls").alias("a"), F.col("hub").alias("b"))), own
 
 
 def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame]:
@@ -292,7 +316,7 @@ def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str =
     table = stage_table(set_table(docs, n, percent, doc_id, text), "shingles")
     narrow = table.where(F.col("size") > 0).groupBy("size", "d1", "d2").agg(F.min("doc_id").alias("low"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("one"), F.first("counted").alias("counted"))
     classes = stage_table(narrow.select("size", "d1", "d2", "low", "counted", F.col("one.row").alias("row")).withColumn("cls", F.monotonically_increasing_id()), "classes")
-    blocks, prefixes = candidate_blocks(table, classes, percent)
+    blocks, own = candidate_blocks(table, classes, percent)
     blocks = stage_table(blocks, "blocks")
     wanted = stage_table(classes.join(blocks, F.col("cls") == F.col("node")).select("size", "d1", "d2", "low", "cls", F.col("root").alias("block")), "wanted")
     ids = wanted.select(F.col("low").alias("__low")).distinct()
@@ -312,7 +336,7 @@ def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str =
 
     fetched = texts.select("text").mapInArrow(sets, "size int, d1 bigint, d2 bigint, ids binary")
     fetched = fetched.join(wanted, ["size", "d1", "d2"]).select("block", "cls", "size", "ids").dropDuplicates(["block", "cls"])
-    links = stage_table(class_links(stage_table(fetched, "fetched"), prefixes, percent), "links")
+    links = stage_table(class_links(stage_table(fetched, "fetched"), own, percent), "links")
     named = classes.select("size", "d1", "d2", "cls", F.col("low").alias("representative"))
     members = table.select("doc_id", "size", "d1", "d2").join(named, ["size", "d1", "d2"], "left")
     return members.select("doc_id", F.col("size").cast("long").alias("n_shingles"), "cls", "representative"), links

@@ -231,6 +231,19 @@ def test_one_of_each(docs, rows):
     assert Counter(r.doc_id for r in kept.collect()) == Counter(want)
 
 
+def test_trie_order_is_that_of_the_given_counts(monkeypatch):
+    """Counted tokens by falling count, the others by number: whatever else the task holds."""
+    seen = []
+    build = jaccard_trie.Trie.__init__
+    monkeypatch.setattr(jaccard_trie.Trie, "__init__", lambda self, sets: (seen.append([s.tolist() for s in sets]), build(self, sets))[1])
+    sets = [np.array(s, np.uint64) for s in ([1, 2, 3, 4, 9], [1, 2, 3, 4, 8], [2, 3, 4, 8, 9])]
+    known = np.array([4, 2, 3, 2], np.uint64), np.array([7, 50, 9, 50])
+    links = jaccard_trie.link_task([0, 1, 2], sets, [False] * 3, 60, known)
+    # ranks: 2, 3, 4, 1, 8, 9
+    assert seen == [[[0, 1, 2, 3, 4], [0, 1, 2, 3, 5], [0, 1, 2, 4, 5]]]
+    assert sorted((min(a, b), max(a, b), n) for a, b, n in links) == [(0, 1, 4), (0, 2, 4), (1, 2, 4)]
+
+
 def test_trie_join_task():
     rng = np.random.default_rng(2)
     sets = [np.unique(rng.integers(0, 40, 30)).astype(np.uint64) for _ in range(60)]
@@ -285,6 +298,20 @@ def test_decontamination(docs, rows, none, bench, block_chars):
     assert kept.columns == docs.columns and kept.count() == sum(not w[5] for w in want)
 
 
+@pytest.mark.parametrize("spread", [None, 3])
+def test_window_set(monkeypatch, spread):
+    """Random items and texts of few words; with ``spread`` most hashes agree and the words decide."""
+    rolled = decontam.WindowSet._rolled
+    if spread:
+        monkeypatch.setattr(decontam.WindowSet, "_rolled", staticmethod(lambda *a: rolled(*a) % np.uint64(spread)))
+    rng = random.Random(1)
+    for _ in range(500):
+        items = [(str(i % 5), " ".join(rng.choices("abc", k=rng.randint(0, 9)))) for i in range(rng.randint(0, 7))]
+        text, size = " ".join(rng.choices("abcd", k=rng.randint(0, 40))), rng.randint(1, 5)
+        hit, names = decontam.WindowSet(items, size).scan(decontam.words(text))
+        assert (0 if hit is None else hit.sum(), names) == brute_hits(text, items, size)[1:]
+
+
 def test_cut_spans(spark, bench):
     docs = spark.createDataFrame([(1, "Hello, ONE! and one.", "k"), (2, None, "k")], "doc_id long, text string, hits string")
     got = {r.doc_id: r.text for r in decontam.decontaminate(docs, bench, remove="spans").collect()}
