@@ -20,6 +20,9 @@ similarity is at least ``percent`` / 100.
 4. A block too large for a task is dealt to tiles. Tiles are joined within themselves; a set goes
    to another tile only if it shares a prefix token with a set there.
 5. Components are those of all links. Links between equal sets are those of the members of a class.
+   Where only components are asked for, a task joins the sets that it has linked as it goes: it leaves
+   a subtree whose sets are all joined with the one that walks, and gives only the links that join
+   two components, fewer than it has sets. Each link left out lies within a component given.
 
 Defined cases: null and empty texts have the empty set and link with nothing; texts of fewer
 words than ``n`` have one n-gram, the whole sequence; rows that share an id are rows of their own,
@@ -29,7 +32,7 @@ and a null id is never the smallest; an empty table gives an empty result.
 from __future__ import annotations
 
 from bisect import bisect_right
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -172,8 +175,9 @@ class Trie:
                 cuts = [lo, *(i for i in range(lo + 1, hi) if common[i] == end), hi]
                 stack += [(a, b, end, node) for a, b in zip(cuts, cuts[1:], strict=False)]
 
-    def partners(self, own: list[int], percent: int, first: int = 0) -> Iterator[tuple[int, int]]:
-        """Sets from place ``first`` on that link with ``own`` (sorted ranks), and the overlap."""
+    def partners(self, own: list[int], percent: int, first: int = 0, joined: Callable[[int], bool] | None = None) -> Iterator[tuple[int, int]]:
+        """Sets from place ``first`` on that link with ``own`` (sorted ranks), and the overlap; without
+        those below nodes that are ``joined``."""
         size, mine = len(own), set(own)
         whole = 100 + percent
         stack = [(0, 0, 0)] if self.lo else []
@@ -183,6 +187,8 @@ class Trie:
             most, least = self.most[node], self.least[node]
             if 100 * least * percent > 10000 * size or 100 * size * percent > 10000 * most or hi <= first:
                 continue
+            if joined is not None and joined(node):
+                continue
             path = self.path[node]
             depth += len(path)
             overlap += len(mine.intersection(path))
@@ -199,9 +205,60 @@ class Trie:
                         yield i, overlap
 
 
-def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], percent: int, known: tuple[np.ndarray, np.ndarray] | None = None) -> list[tuple[int, int, int]]:
+class Joined:
+    """Components of a tree's sets and of the sets that walk it, as links are found.
+
+    ``whole`` marks the nodes whose sets are all of one component. A component never falls apart, so
+    a mark stays; marks are brought up to date after some joins, and late ones only cost time.
+    """
+
+    JOINS = 64
+
+    def __init__(self, trie: Trie, held: list[int], n: int):
+        self.trie, self.held, self.top, self.news = trie, held, list(range(n)), 0
+        self.whole = [not kids and hi - lo == 1 for kids, lo, hi in zip(trie.kids, trie.lo, trie.hi, strict=True)]
+
+    def find(self, x: int) -> int:
+        top = self.top
+        while top[x] != x:
+            top[x] = x = top[top[x]]
+        return x
+
+    def join(self, a: int, b: int) -> bool:
+        """Whether a and b were of two components, which are one now."""
+        a, b = self.find(a), self.find(b)
+        self.top[max(a, b)] = min(a, b)
+        self.news += a != b
+        return a != b
+
+    def mark(self) -> None:
+        trie, find, held = self.trie, self.find, self.held
+        for node in range(len(trie.lo) - 1, -1, -1):  # kids before their parents
+            if not self.whole[node]:
+                one = find(held[trie.lo[node]])
+                if trie.kids[node]:
+                    self.whole[node] = all(self.whole[k] and find(held[trie.lo[k]]) == one for k in trie.kids[node])
+                else:
+                    self.whole[node] = all(find(held[i]) == one for i in range(trie.lo[node], trie.hi[node]))
+        self.news = 0
+
+    def links(self, walkers: list[tuple[int, int]], ranked: list[np.ndarray], percent: int) -> Iterator[tuple[int, int, int]]:
+        """(set, place, overlap) of the links that join two components."""
+        for n, (i, first) in enumerate(walkers, 1):
+            def joined(node: int, i: int = i) -> bool:
+                return self.whole[node] and self.find(self.held[self.trie.lo[node]]) == self.find(i)
+
+            for other, overlap in self.trie.partners(ranked[i].tolist(), percent, first, joined):
+                if self.join(i, self.held[other]):
+                    yield i, other, overlap
+            if self.news >= self.JOINS or (self.news and not n & (n - 1)):
+                self.mark()
+
+
+def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], percent: int, known: tuple[np.ndarray, np.ndarray] | None = None, spanning: bool = False) -> list[tuple[int, int, int]]:
     """Every link (a, b, overlap): of each probe with each set that is none or, without any probe,
-    of the sets with each other. ``known``: tokens and their counts over all sets (none: over these)."""
+    of the sets with each other. ``known``: tokens and their counts over all sets (none: over these).
+    ``spanning``: only links that join two components; their components are those of all links."""
     tokens, at, counts = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
     if known is not None:
         counts = np.zeros(len(tokens), np.int64)
@@ -213,6 +270,8 @@ def link_task(names: list[int], sets: list[np.ndarray], probes: list[bool], perc
     held = sorted((i for i in range(len(sets)) if not probes[i]), key=lambda i: ranked[i].astype(">i4").tobytes())
     trie = Trie([ranked[i] for i in held])
     walkers = [(i, 0) for i in range(len(sets)) if probes[i]] or [(i, place + 1) for place, i in enumerate(held)]
+    if spanning:
+        return [(names[i], names[held[other]], overlap) for i, other, overlap in Joined(trie, held, len(sets)).links(walkers, ranked, percent)]
     return [(names[i], names[held[other]], overlap) for i, first in walkers for other, overlap in trie.partners(ranked[i].tolist(), percent, first)]
 
 
@@ -223,7 +282,7 @@ def join_task(names: list[int], sets: list[np.ndarray], roots: list[int], probes
     return [(a, b) for a, b, _ in link_task(names, sets, [False] * len(sets), percent) if (probe[a] or probe[b]) and root[a] != root[b]]
 
 
-def _run_tasks(rows: DataFrame, percent: int) -> DataFrame:
+def _run_tasks(rows: DataFrame, percent: int, spanning: bool) -> DataFrame:
     """(block, r, t, cls, probe, ids, toks, often) to links (a, b, overlap), a below b: one task for
     each (block, r, t)."""
 
@@ -233,7 +292,7 @@ def _run_tasks(rows: DataFrame, percent: int) -> DataFrame:
         sets = [np.frombuffer(b, np.uint64) for b in pdf["ids"]]
         if len(sets) > 1:
             known = tuple(np.concatenate([np.empty(0, np.int64), *pdf[c].dropna()]).astype(np.int64) for c in ("toks", "often"))
-            links = link_task(pdf["cls"].tolist(), sets, pdf["probe"].tolist(), percent, (known[0].view(np.uint64), known[1]))
+            links = link_task(pdf["cls"].tolist(), sets, pdf["probe"].tolist(), percent, (known[0].view(np.uint64), known[1]), spanning)
         else:
             links = []
         found = np.array(links, np.int64).reshape(-1, 3)
@@ -246,8 +305,9 @@ def _parts(size: str):
     return F.greatest(F.ceil(F.sum(size) / TILE_SHINGLES), F.ceil(F.count(F.lit(1)) / TILE_SETS)).cast("int")
 
 
-def class_links(blocks: DataFrame, own: DataFrame, percent: int) -> DataFrame:
-    """(block, cls, size, ids) and (cls, prefix, toks, often) to all links (a, b, overlap)."""
+def class_links(blocks: DataFrame, own: DataFrame, percent: int, spanning: bool = False) -> DataFrame:
+    """(block, cls, size, ids) and (cls, prefix, toks, often) to all links (a, b, overlap) or, if
+    ``spanning``, to those that join two components in their task."""
     tile = F.pmod(F.xxhash64("cls"), F.col("tiles")).cast("int")
     sets = blocks.join(blocks.groupBy("block").agg(_parts("size").alias("tiles")), "block").withColumn("t", tile)
     sets = stage_table(sets.join(own.select("cls", "toks", "often"), "cls", "left"), "sets")
@@ -255,7 +315,7 @@ def class_links(blocks: DataFrame, own: DataFrame, percent: int) -> DataFrame:
     rows = sets.select("block", F.lit(0).alias("r"), "t", "cls", F.lit(False).alias("probe"), *data)
     large = sets.where(F.col("tiles") > 1)
     if not large.take(1):
-        return _run_tasks(rows, percent)
+        return _run_tasks(rows, percent, spanning)
     # a set visits the later tiles that hold one of its prefix tokens, in parts of a tile's size
     places = own.select("cls", F.explode("prefix").alias("tok")).join(large.select("block", "cls", "size", "t"), "cls")
     there = places.select("tok", F.col("t").alias("to")).distinct()
@@ -268,7 +328,7 @@ def class_links(blocks: DataFrame, own: DataFrame, percent: int) -> DataFrame:
     guests = visits.join(large.select("cls", *data), "cls")
     for more, probe in ((hosts, False), (guests, True)):
         rows = rows.union(more.select("block", "r", "t", "cls", F.lit(probe).alias("probe"), *data))
-    return _run_tasks(rows, percent)
+    return _run_tasks(rows, percent, spanning)
 
 
 def _counted(tokens: DataFrame) -> DataFrame:
@@ -309,10 +369,12 @@ def candidate_blocks(table: DataFrame, classes: DataFrame, percent: int) -> tupl
     return connected_components(tokens.join(hubs, "tok").select(F.col("cls").alias("a"), F.col("hub").alias("b"))), own
 
 
-def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> tuple[DataFrame, DataFrame]:
+def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text", spanning: bool = False) -> tuple[DataFrame, DataFrame]:
     """All links: of every document doc_id, n_shingles, cls (the class of its set, null for the
     empty set) and representative (the smallest id of the class); of every two classes that link
-    a, b and overlap, a below b. Documents of one class are links too, of overlap n_shingles."""
+    a, b and overlap, a below b. Documents of one class are links too, of overlap n_shingles.
+    ``spanning``: of the links between classes only so many that their components stay the same; a
+    group of classes that all link has as many links as classes then, not as pairs."""
     table = stage_table(set_table(docs, n, percent, doc_id, text), "shingles")
     narrow = table.where(F.col("size") > 0).groupBy("size", "d1", "d2").agg(F.min("doc_id").alias("low"), F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "row")).alias("one"), F.first("counted").alias("counted"))
     classes = stage_table(narrow.select("size", "d1", "d2", "low", "counted", F.col("one.row").alias("row")).withColumn("cls", F.monotonically_increasing_id()), "classes")
@@ -336,7 +398,7 @@ def jaccard_links(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str =
 
     fetched = texts.select("text").mapInArrow(sets, "size int, d1 bigint, d2 bigint, ids binary")
     fetched = fetched.join(wanted, ["size", "d1", "d2"]).select("block", "cls", "size", "ids").dropDuplicates(["block", "cls"])
-    links = stage_table(class_links(stage_table(fetched, "fetched"), own, percent), "links")
+    links = stage_table(class_links(stage_table(fetched, "fetched"), own, percent, spanning), "links")
     named = classes.select("size", "d1", "d2", "cls", F.col("low").alias("representative"))
     members = table.select("doc_id", "size", "d1", "d2").join(named, ["size", "d1", "d2"], "left")
     return members.select("doc_id", F.col("size").cast("long").alias("n_shingles"), "cls", "representative"), links
@@ -353,8 +415,8 @@ def link_counts(members: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def jaccard_components(docs: DataFrame, n: int = 4, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id of every document, from all links."""
-    members, links = jaccard_links(docs, n, percent, doc_id, text)
+    """doc_id, n_shingles, component_id of every document: the components of all links."""
+    members, links = jaccard_links(docs, n, percent, doc_id, text, spanning=True)
     members = stage_table(members, "members")
     roots = connected_components(links.select("a", "b"))
     classes = members.where(F.col("cls").isNotNull()).groupBy("cls").agg(F.min("representative").alias("low"))

@@ -244,6 +244,49 @@ def test_trie_order_is_that_of_the_given_counts(monkeypatch):
     assert sorted((min(a, b), max(a, b), n) for a, b, n in links) == [(0, 1, 4), (0, 2, 4), (1, 2, 4)]
 
 
+def _components(n, links):
+    found = list(range(n))
+    for a, b, *_ in links:
+        x, y = found[a], found[b]
+        found = [min(x, y) if f in (x, y) else f for f in found]
+    return found
+
+
+@pytest.mark.parametrize("percent", [55, 70, 85])
+@pytest.mark.parametrize("probes", [0, 40])
+def test_spanning_links_keep_the_components(percent, probes):
+    rng = np.random.default_rng(percent + probes)
+    bases = [rng.choice(5000, 60, replace=False) for _ in range(6)]
+    sets = [np.unique(rng.integers(0, 60, 40)) for _ in range(60)]
+    for base in bases:  # from near to far copies
+        sets += [np.unique(np.concatenate([base[rng.random(60) > rng.random() / 3], rng.integers(6000, 9000, rng.integers(0, 12))])) for _ in range(40)]
+    sets = [s.astype(np.uint64) for s in (*sets, sets[0], sets[70])]
+    n, probe = len(sets), rng.permutation(len(sets)) < probes
+    every = jaccard_trie.link_task(list(range(n)), sets, probe.tolist(), percent)
+    few = jaccard_trie.link_task(list(range(n)), sets, probe.tolist(), percent, spanning=True)
+    assert set(few) <= set(every) and len(few) < min(n, len(every))
+    assert _components(n, few) == _components(n, every)
+
+
+@pytest.mark.parametrize("tile", [2000, 50])
+def test_links_of_a_group_of_near_copies_grow_with_its_size(spark, monkeypatch, tile):
+    monkeypatch.setattr(jaccard_trie, "TILE_SETS", tile)
+    counts, stage = {}, jaccard_trie.stage_table
+
+    def counted(df, tag):
+        out = stage(df, tag)
+        counts[tag] = out.count()
+        return out
+
+    monkeypatch.setattr(jaccard_trie, "stage_table", counted)
+    words = [f"w{i}" for i in range(120)]
+    docs = [(i, " ".join([*words, f"own{i}"])) for i in range(150)] + [(1000 + i, f"other text {i} of few words") for i in range(5)]
+    got = {r.doc_id: r.component_id for r in jaccard_trie.jaccard_components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == {i: 0 if i < 1000 else i for i, _ in docs}
+    # 11,175 pairs link; in tiles of about 50 each set is in up to three tasks
+    assert 149 <= counts["links"] <= (149 if tile == 2000 else 4 * 150)
+
+
 def test_trie_join_task():
     rng = np.random.default_rng(2)
     sets = [np.unique(rng.integers(0, 40, 30)).astype(np.uint64) for _ in range(60)]
