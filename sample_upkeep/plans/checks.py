@@ -6,8 +6,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.blocks import indexed
-from ..functions.draws import slot_of, uniform
+from ..functions.draws import may_be_below, slot_of, uniform
 from ..operators.refresh import planned_writes
+from ..sources.store import written
 
 
 def members_by_seed(positions: DataFrame, size: int, algo: str = "xxhash64") -> DataFrame:
@@ -39,14 +40,19 @@ def pair_counts(members: DataFrame) -> DataFrame:
 
 def members_after_deletes(positions: DataFrame, size: int, base_rows: int, gone: Column, algo: str = "xxhash64") -> DataFrame:
     """(seed, pos) of each seed's sample after its base's rows ``gone`` were deleted and the rows
-    after the base were taken in by a refresh. The seeds are a dimension of one plan."""
+    after the base were taken in by a refresh. The seeds are a dimension of one plan.
+
+    Every row is drawn once for each seed: few draws come near a sample's size over the row's place,
+    and the rows that are accepted are written, as the plan reads them several times."""
     base = positions.where(F.col("pos") <= base_rows)
     kept = members_by_seed(base, size, algo).where(~gone)
     sizes = kept.groupBy("seed").agg(F.count(F.lit(1)).alias("m"))
     left = base.select("pos").distinct().where(~gone).count()
-    later = positions.where(F.col("pos") > base_rows).join(F.broadcast(sizes), "seed")
     place = F.col("pos") - F.lit(base_rows - left)
-    log = later.where(uniform(F.col("seed"), "acc", F.lit(1), place, algo=algo) < F.col("m") / place).withColumn("epoch", F.lit(1))
+    draw = (F.col("seed"), "acc", F.lit(1), place)
+    near = positions.where(F.col("pos") > base_rows).where(may_be_below(size, place, *draw, algo=algo))
+    log = near.join(F.broadcast(sizes), "seed").where(uniform(*draw, algo=algo) < F.col("m") / place).withColumn("epoch", F.lit(1))
+    log = written(log, "accepted")
     by = ("seed", "m", "epoch")
     log = indexed(log, "pos", "g", by).withColumn("idx", F.col("g")).withColumn("slot", F.lit(0).cast("long"))
     writes = planned_writes(log, F.col("m"), F.col("seed"), "stack", algo, by=by, payload=[])

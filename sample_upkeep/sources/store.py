@@ -38,6 +38,13 @@ def work_dir(spark: SparkSession, tag: str) -> str:
     return path
 
 
+def written(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` written once in a ``work_dir`` and read back."""
+    path, schema = work_dir(df.sparkSession, tag), df.schema
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(schema).parquet(path)
+
+
 def bucket_count(size: int) -> int:
     return max(1, min(MOST_BUCKETS, size // BUCKET_SLOTS))
 
