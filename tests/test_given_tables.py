@@ -7,6 +7,7 @@ from sample_upkeep.queries import ORACLES, QUERIES
 
 SF = "/root/testdata/sf0.01"
 NAMES = [
+    "q_paper_total_by_period",
     "q_paper_total",
     "q_paper_online_by_size",
     "q_paper_online_by_period",
